@@ -14,7 +14,7 @@ from __future__ import annotations
 
 import heapq
 import re
-from functools import cached_property
+from functools import cached_property, lru_cache
 from itertools import chain
 
 import numpy as np
@@ -92,34 +92,75 @@ class PieceVocabulary:
                         calm[symbol] = False
         order = np.argsort(np.array(keys, np.int64))
         self.keys, self.merged, self.rank, self.calm = np.array(keys, np.int64)[order], np.array(merged, np.int64)[order], np.array(rank, np.int64)[order], calm
+        self._fill_slots()
         self.letter = {i: c for c, i in self.chars.items() if i >= self.size}
 
+    # -- pairs by open addressing, so that a look-up of many pairs is a few gathers
+
+    SLOT_BITS = 20
+    SPREAD = np.uint64(0x9E3779B97F4A7C15)
+
+    def _slot(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.astype(np.uint64) * self.SPREAD) >> np.uint64(64 - self.SLOT_BITS)).astype(np.int64)
+
+    def _fill_slots(self) -> None:
+        if len(self.keys) > 1 << self.SLOT_BITS - 1:
+            raise ValueError("too many pairs")
+        self.slots = np.full((1 << self.SLOT_BITS) + 64, -1, np.int64)
+        self.slot_item = np.zeros(len(self.slots), np.int32)
+        left, at = np.arange(len(self.keys)), self._slot(self.keys)
+        while len(left):
+            _, first = np.unique(at, return_index=True)
+            first = first[self.slots[at[first]] < 0]
+            self.slots[at[first]], self.slot_item[at[first]] = self.keys[left[first]], left[first]
+            rest = self.slots[at] != self.keys[left]
+            left, at = left[rest], at[rest] + 1
+
+    def _look_up(self, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Rank (NONE without one) and merged symbol of pairs."""
+        rank, target = np.full(len(x), NONE), np.zeros(len(x), np.int64)
+        ask = np.flatnonzero((x < self.universe) & (y < self.universe))
+        key = x[ask] * self.universe + y[ask]
+        at = self._slot(key)
+        while len(ask):
+            there = self.slots[at]
+            hit = there == key
+            item = self.slot_item[at[hit]]
+            rank[ask[hit]], target[ask[hit]] = self.rank[item], self.merged[item]
+            on = (there >= 0) & ~hit
+            ask, key, at = ask[on], key[on], at[on] + 1
+        return rank, target
+
     @cached_property
     def pair(self) -> dict[int, tuple[int, int]]:
         return dict(zip(self.keys.tolist(), zip(self.rank.tolist(), self.merged.tolist(), strict=True), strict=True))
 
     # -- merging
 
-    def merge(self, words: list[str]) -> list[tuple[int, ...]]:
-        """Ids of each word."""
-        done: list[tuple[int, ...]] = [()] * len(words)
+    def merge(self, words: list[str]) -> list[bytes]:
+        """Ids of each word, as the bytes of 32-bit integers."""
+        done = [b""] * len(words)
         short = []
         for i, w in enumerate(words):
             if len(w) > LONG_WORD:
                 done[i] = self._ids(self._merge_heap(self._symbols(w)))
             else:
                 short.append(i)
-        for i, symbols in zip(short, self._merge_rounds([words[i] for i in short]), strict=True):
-            done[i] = self._ids(symbols)
+        sym, cut = self._merge_rounds([words[i] for i in short])
+        raw = sym.astype(np.int32).tobytes()
+        ends = (cut * 4).tolist()
+        for i, a, b in zip(short, ends, ends[1:], strict=False):
+            done[i] = raw[a:b]
+        for j in np.unique(np.searchsorted(cut, np.flatnonzero(sym >= self.size), side="right") - 1).tolist():
+            done[short[j]] = self._ids(sym[cut[j] : cut[j + 1]].tolist())
         return done
 
     def _symbols(self, word: str) -> list[int]:
         get, far = self.chars.get, self.universe
         return [s if (s := get(c)) is not None else far + ord(c) for c in word]
 
-    def _ids(self, symbols: list[int]) -> tuple[int, ...]:
-        if all(s < self.size for s in symbols):
-            return tuple(symbols)
+    def _ids(self, symbols: list[int]) -> bytes:
+        """Symbols outside the vocabulary become the pieces of their bytes."""
         out: list[int] = []
         for s in symbols:
             if s < self.size:
@@ -127,27 +168,23 @@ class PieceVocabulary:
             else:
                 letter = self.letter[s] if s < self.universe else chr(s - self.universe)
                 out.extend(self.byte_ids[list(letter.encode())].tolist())
-        return tuple(out)
+        return np.array(out, np.int32).tobytes()
 
-    def _merge_rounds(self, words: list[str]) -> list[list[int]]:
-        result: list[list[int]] = [[]] * len(words)
+    def _merge_rounds(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Symbols of all words behind one another, and where each word's begin (and the last one's end)."""
         if not words:
-            return result
+            return np.zeros(0, np.int64), np.zeros(1, np.int64)
         length = np.fromiter(map(len, words), np.int64, len(words))
         code = np.frombuffer("".join(words).encode("utf-32-le"), np.uint32)
         letters, where = np.unique(code, return_inverse=True)
         sym = np.array(self._symbols("".join(map(chr, letters.tolist()))), np.int64)[where]
         owner = np.repeat(np.arange(len(words)), length)
         finished_sym, finished_owner = [], []
+        rank, target = np.full(len(sym), NONE), np.zeros(len(sym), np.int64)
+        changed = np.flatnonzero(owner[:-1] == owner[1:])
         while len(sym):
             n = len(sym)
-            rank, target = np.full(n, NONE), np.zeros(n, np.int64)
-            if n > 1:
-                key = sym[:-1] * self.universe + sym[1:]
-                key[(owner[:-1] != owner[1:]) | (sym[:-1] >= self.universe) | (sym[1:] >= self.universe)] = -1
-                at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-                hit = np.flatnonzero(self.keys[at] == key)
-                rank[hit], target[hit] = self.rank[at[hit]], self.merged[at[hit]]
+            rank[changed], target[changed] = self._look_up(sym[changed], sym[changed + 1])
             start = np.flatnonzero(np.r_[True, owner[1:] != owner[:-1]])
             size = np.diff(np.r_[start, n])
             lowest = np.repeat(np.minimum.reduceat(rank, start), size)
@@ -168,15 +205,15 @@ class PieceVocabulary:
             sym[pick] = target[pick]
             keep = np.ones(len(sym), bool)
             keep[pick + 1] = False
-            sym, owner = sym[keep], owner[keep]
-        if finished_sym:
-            sym, owner = np.concatenate(finished_sym), np.concatenate(finished_owner)
-            order = np.argsort(owner, kind="stable")
-            sym, owner = sym[order], owner[order]
-            cut = np.searchsorted(owner, np.arange(len(words) + 1))
-            flat = sym.tolist()
-            result = [flat[a:b] for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True)]
-        return result
+            sym, owner, rank, target = sym[keep], owner[keep], rank[keep], target[keep]
+            # Only the pairs on either side of a merged symbol are new.
+            at = pick - np.arange(len(pick))
+            rank[at] = NONE
+            changed = np.concatenate([at[at > 0] - 1, at[at < len(sym) - 1]])
+            changed = changed[owner[changed] == owner[changed + 1]]
+        sym, owner = np.concatenate(finished_sym), np.concatenate(finished_owner)
+        order = np.argsort(owner, kind="stable")
+        return sym[order], np.searchsorted(owner[order], np.arange(len(words) + 1))
 
     def _merge_heap(self, sym: list[int]) -> list[int]:
         n, top, pair = len(sym), self.universe, self.pair
@@ -202,13 +239,15 @@ class PieceVocabulary:
 
 
 class PieceCodec:
-    """Encoder and decoder of one task, with a bounded cache of words."""
+    """Encoder and decoder of one worker, with two generations of cached words: when the younger one is full, it takes
+    the place of the older, and words that are met again come back from there."""
 
-    CACHE = 400_000
+    CACHE = 300_000
 
     def __init__(self, path: str):
         self.vocabulary = PieceVocabulary(path)
-        self.cache: dict[str, tuple[int, ...]] = {}
+        self.cache: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
 
     @staticmethod
     def words(text: str) -> list[str]:
@@ -220,26 +259,45 @@ class PieceCodec:
             return parts
         return [w[1:] if w[0] == SPACE and w[1:2] not in ("", SPACE) else f"{SPACE}{w}" if w[0] == SPACE else w for w in WORD.findall(SPACE + text.replace(" ", SPACE))]
 
-    def encode(self, batch: list[str]) -> list[list[int]]:
+    def encode(self, batch: list[str]) -> list[np.ndarray]:
         """Ids of each text, with the end id only (an empty text has that id alone)."""
         split = [self.words(t) for t in batch]
-        unknown = [w for w in set(chain.from_iterable(split)) if w not in self.cache]
-        if len(self.cache) + len(unknown) > self.CACHE:
-            self.cache = {}
-            unknown = list(set(chain.from_iterable(split)))
+        if len(self.cache) > self.CACHE:
+            self.cache, self.older = {}, self.cache
+        missing = set(chain.from_iterable(split)).difference(self.cache)
+        known = missing.intersection(self.older)
+        self.cache.update(zip(known, map(self.older.__getitem__, known), strict=True))
+        new = list(missing.difference(known))
         # A word that starts with SPACE stands for itself after one more; all others lost one.
-        self.cache.update(zip(unknown, self.vocabulary.merge([w[1:] if w[0] == SPACE else SPACE + w for w in unknown]), strict=True))
-        get, end = self.cache.__getitem__, self.vocabulary.eos
-        return [[*chain.from_iterable(map(get, words)), end] for words in split]
-
-    def decode(self, ids: list[int]) -> str:
-        out = self.vocabulary.out
-        raw = b"".join([out[i] for i in ids])
-        first = next((out[i] for i in ids if out[i]), b"")
+        self.cache.update(zip(new, self.vocabulary.merge([w[1:] if w[0] == SPACE else SPACE + w for w in new]), strict=True))
+        get, end = self.cache.__getitem__, np.int32(self.vocabulary.eos).tobytes()
+        return [np.frombuffer(b"".join([*map(get, words), end]), np.int32) for words in split]
+
+    def decode(self, ids: np.ndarray) -> str:
+        found = self.out[ids].tolist()
+        raw = b"".join(found)
+        first = next((x for x in found if x), b"")
         if first[:1] == b" " and first != b" \xe2\x81\x87 ":
             raw = raw[1:]
         return raw.decode("utf-8", "replace")
 
+    @cached_property
+    def out(self) -> np.ndarray:
+        table = np.empty(self.vocabulary.size, object)
+        table[:] = self.vocabulary.out
+        return table
+
+
+@lru_cache(maxsize=2)
+def codec_of(path: str) -> PieceCodec:
+    """One codec for all tasks of a worker, so that its cache of words stays."""
+    return PieceCodec(path)
+
+
+def _lists(found: list[np.ndarray]) -> pa.ListArray:
+    offsets = np.r_[0, np.cumsum(np.fromiter(map(len, found), np.int64, len(found)))].astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(found)))
+
 
 def encode_pieces(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, ids array<int>): each whole text as the library encodes it, with an end id.
@@ -248,13 +306,10 @@ def encode_pieces(docs: DataFrame, model_path: str, id_col: str = "doc_id", text
     columns are ignored; an empty table gives an empty result."""
 
     def kernel():
-        codec = PieceCodec(model_path)
+        codec = codec_of(model_path)
 
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
-            found = codec.encode(part.column("text").to_pylist())
-            offsets = np.r_[0, np.cumsum(np.fromiter(map(len, found), np.int64, len(found)))].astype(np.int32)
-            values = np.fromiter(chain.from_iterable(found), np.int32, int(offsets[-1]))
-            return pa.RecordBatch.from_arrays([part.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets), pa.array(values))], ["doc_id", "ids"])
+            return pa.RecordBatch.from_arrays([part.column("doc_id"), _lists(codec.encode(part.column("text").to_pylist()))], ["doc_id", "ids"])
 
         return each
 
@@ -265,19 +320,29 @@ def decode_pieces(encoded: DataFrame, model_path: str) -> DataFrame:
     """(doc_id, ids, text) for rows of (doc_id, ids): the text that the library's decode gives."""
 
     def run(batches):
-        codec = PieceCodec(model_path)
+        codec = codec_of(model_path)
         for batch in batches:
             for start in range(0, batch.num_rows, 512):
                 part = batch.slice(start, 512)
-                text = [codec.decode(ids or []) for ids in part.column("ids").to_pylist()]
+                text = [codec.decode(np.array(ids or [], np.int32)) for ids in part.column("ids").to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("ids"), pa.array(text, pa.string())], ["doc_id", "ids", "text"])
 
     return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, ids array<int>, text string")
 
 
 def round_trip(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, ids, text): encode_pieces and decode_pieces one after the other in the same task."""
-    return decode_pieces(encode_pieces(docs, model_path, id_col, text_col), model_path)
+    """(doc_id, ids, text): what encode_pieces and decode_pieces give one after the other, in one pass."""
+
+    def kernel():
+        codec = codec_of(model_path)
+
+        def each(part: pa.RecordBatch) -> pa.RecordBatch:
+            ids = codec.encode(part.column("text").to_pylist())
+            return pa.RecordBatch.from_arrays([part.column("doc_id"), _lists(ids), pa.array(map(codec.decode, ids), pa.string())], ["doc_id", "ids", "text"])
+
+        return each
+
+    return arrow_map(texts(docs, id_col, text_col), "text", kernel, "doc_id long, ids array<int>, text string")
 
 
 def digest(coded: DataFrame) -> DataFrame:

@@ -30,15 +30,19 @@ def test_codec_equals_library(library):
     batch = [t or "" for t in ODD] + ["".join(rng.choice(parts) for _ in range(rng.randint(0, 500))) for _ in range(800)]
     codec = piece_codec.PieceCodec(queries.model_path())
     mine = codec.encode(batch)
-    assert mine == [list(x) for x in library.encode(batch, add_eos=True, num_threads=1)]
-    assert [codec.decode(x) for x in mine] == [library.decode(list(x)) for x in mine]
+    assert [x.tolist() for x in mine] == library.encode(batch, add_eos=True, num_threads=1)
+    assert [codec.decode(x) for x in mine] == [library.decode(x.tolist()) for x in mine]
+    codec.CACHE = 10
+    for i in range(0, len(batch), 40):
+        assert [x.tolist() for x in codec.encode(batch[i : i + 40])] == [x.tolist() for x in mine[i : i + 40]]
 
 
 def test_rounds_equal_heap():
     v = piece_codec.PieceVocabulary(queries.model_path())
     rng = random.Random(6)
     words = ["▁" + "".join(rng.choice("abtehino n▁") for _ in range(rng.randint(1, 40))).replace(" ", "") for _ in range(500)]
-    assert v._merge_rounds(words) == [v._merge_heap(v._symbols(w)) for w in words]
+    sym, cut = v._merge_rounds(words)
+    assert [sym[a:b].tolist() for a, b in zip(cut, cut[1:], strict=False)] == [v._merge_heap(v._symbols(w)) for w in words]
 
 
 def test_round_trip_query(spark, odd, library):
