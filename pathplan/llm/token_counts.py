@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -86,7 +87,7 @@ def count_tokens(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_
 
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
             n = counter.count_all(part.column("text").to_pylist())
-            return pa.RecordBatch.from_arrays([part.column("doc_id"), pa.compute.binary_length(part.column("text")).cast(pa.int64()), pa.array(n, pa.int64())], ["doc_id", "n_bytes", "n_tokens"])
+            return pa.RecordBatch.from_arrays([part.column("doc_id"), pc.binary_length(part.column("text")).cast(pa.int64()), pa.array(n, pa.int64())], ["doc_id", "n_bytes", "n_tokens"])
 
         return each
 
