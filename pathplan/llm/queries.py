@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, page_text, pii, piece_codec, quality_gam, telephony, token_counts
+from . import exact_topk, mixing, page_text, pii, piece_codec, quality_gam, telephony, token_counts
 from .common import table
 
 
@@ -40,6 +40,10 @@ def op5_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.digest(mixing.plan_mix(table(spark, sf_dir, "documents").select("doc_id", "text", "source"), text_col="text"))
 
 
+def op6_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return exact_topk.exact_top_k(table(spark, sf_dir, "embeddings"))
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), model_path())
 
@@ -48,6 +52,6 @@ def op10_page_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return page_text.extract_text(table(spark, sf_dir, "pages")).withColumn("n_chars", F.char_length("text").cast("long"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_telephony_audio, op2_sentencepiece, op3_pii, op4_quality_gam, op5_mixing, op8_token_counts, op10_page_text)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_telephony_audio, op2_sentencepiece, op3_pii, op4_quality_gam, op5_mixing, op6_exact_topk, op8_token_counts, op10_page_text)}
 
-ORACLE_SQL: dict[str, str] = {"op5_mixing": mixing.ORACLE_SQL}
+ORACLE_SQL: dict[str, str] = {"op5_mixing": mixing.ORACLE_SQL, "op6_exact_topk": exact_topk.ORACLE_SQL}
