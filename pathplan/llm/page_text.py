@@ -217,28 +217,35 @@ def style_nodes(pages: DataFrame) -> DataFrame:
     return arrow_map(pages, "html", kernel, NODE)
 
 
-def _entropy(nodes: DataFrame, feature: str) -> DataFrame:
-    """Per host and key: the different pages that have the feature, and its entropy over them in units of their number."""
-    one = nodes.filter(F.col(feature).isNotNull())
-    counts = one.groupBy("host", "key", feature).agg(F.count(F.lit(1)).alias("n"))
-    n = F.col("n")
-    total = counts.groupBy("host", "key").agg(F.sum("n").alias("pages"), F.sum(n * F.log(n)).alias("nlogn"))
-    return total.select("host", "key", F.col("pages").alias(f"{feature}_pages"), F.when(F.col("pages") > 1, 1 - F.col("nlogn") / (F.col("pages") * F.log("pages"))).otherwise(F.lit(1.0)).alias(f"{feature}_entropy"))
+def merged_trees(nodes: DataFrame) -> DataFrame:
+    """A row for each node of each site's merged tree: its ancestors, most child styles and, of its presentation (look) and
+    content (words), the different pages that have it and its entropy over them in units of their number."""
+    own = ["host", "key", "above"]
+    kinds = F.array(F.struct(F.lit("look").alias("kind"), F.col("look").alias("sig")), F.struct(F.lit("words").alias("kind"), F.col("words").alias("sig")))
+    seen = nodes.distinct().select(*own, "children", F.explode(kinds).alias("f")).filter("f.sig is not null")
+    counts = seen.groupBy(*own, F.col("f.kind").alias("kind"), F.col("f.sig").alias("sig")).agg(F.count(F.lit(1)).alias("n"), F.max("children").alias("children"))
+    sums = []
+    for kind in ("look", "words"):
+        n = F.when(F.col("kind") == kind, F.col("n"))
+        sums += [F.sum(n).alias(f"{kind}_pages"), F.sum(n * F.log(n)).alias(f"{kind}_nlogn")]
+    total = counts.groupBy(*own).agg(F.max("children").alias("children"), *sums)
+    return total.select(*own, "children", *(c for kind in ("look", "words") for c in (F.col(f"{kind}_pages"), _entropy(F.col(f"{kind}_pages"), F.col(f"{kind}_nlogn")).alias(f"{kind}_entropy"))))
+
+
+def _entropy(pages: Column, nlogn: Column) -> Column:
+    return F.when(pages > 1, 1 - nlogn / (pages * F.log(pages))).otherwise(F.when(pages.isNotNull(), F.lit(1.0)))
 
 
 def importance(nodes: DataFrame) -> DataFrame:
     """(host, key, pages, importance) of every node of every site's merged tree.
 
     A branch is worth its own presentation, less the more child styles it has, and what the texts below it are worth."""
-    distinct = nodes.dropDuplicates(["host", "page", "key"])
-    look, words = _entropy(distinct, "look"), _entropy(distinct, "words")
-    shape = distinct.groupBy("host", "key").agg(F.max("children").alias("children"), F.first("above").alias("above"))
-    texts_below = words.join(shape, ["host", "key"]).select("host", F.explode("above").alias("key"), "words_pages", "words_entropy")
-    content = texts_below.groupBy("host", "key").agg((F.sum(F.col("words_pages") * F.col("words_entropy")) / F.sum("words_pages")).alias("content"))
+    trees = merged_trees(nodes).checkpoint()
+    below = trees.filter("words_pages is not null").select("host", F.explode("above").alias("key"), "words_pages", "words_entropy")
+    content = below.groupBy("host", "key").agg((F.sum(F.col("words_pages") * F.col("words_entropy")) / F.sum("words_pages")).alias("content"))
     share = F.pow(F.lit(DECAY), F.col("children").cast("double"))
     worth = F.when(F.col("content").isNull(), F.col("look_entropy")).when(F.col("children") == 0, F.col("content")).otherwise((1 - share) * F.col("look_entropy") + share * F.col("content"))
-    joined = look.join(shape.select("host", "key", "children"), ["host", "key"]).join(content, ["host", "key"], "left")
-    return joined.select("host", "key", F.col("look_pages").alias("pages"), worth.alias("importance"))
+    return trees.join(content, ["host", "key"], "left").select("host", "key", F.col("look_pages").alias("pages"), worth.alias("importance"))
 
 
 def site_models(pages: DataFrame) -> DataFrame:
