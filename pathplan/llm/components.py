@@ -1,0 +1,37 @@
+"""Connected components of edge tables by alternating star contractions, in a few rounds of joins."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+
+def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+    """(node, root) of every node that an edge (u, v) joins to another; root is the component's smallest node.
+
+    Edges of a node to itself count for nothing.  Every round is written to the checkpoint folder; what it compares to know
+    that nothing changes is one count and one sum."""
+    now = edges.select("u", "v").filter("u <> v").distinct().checkpoint()
+    before = None
+    for _ in range(most_rounds):
+        now = _small_star(_large_star(now)).checkpoint()
+        mark = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
+        if tuple(mark) == before:
+            return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
+        before = tuple(mark)
+    raise RuntimeError("components did not settle")
+
+
+def _large_star(edges: DataFrame) -> DataFrame:
+    """Every node hangs its larger neighbours on the least of itself and its neighbours."""
+    both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
+    least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
+    return both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+
+
+def _small_star(edges: DataFrame) -> DataFrame:
+    """Every node hangs itself and its smaller neighbours on the least of them."""
+    down = edges.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
+    least = down.groupBy("u").agg(F.min("v").alias("m"))
+    hung = down.join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+    return hung.unionByName(least.select("u", F.col("m").alias("v"))).filter("u <> v").distinct()
