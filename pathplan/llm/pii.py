@@ -23,6 +23,7 @@ LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz012345678
 DOMAIN = re.compile(r"[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++")
 #: A match can only start where a run of digits starts, so runs are never scanned digit by digit.
 IP = re.compile(r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}")
+DOTTED = re.compile(r"[0-9]\.[0-9]")
 CARD = re.compile(r"[0-9](?:[ -]?[0-9])++")
 PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 
@@ -34,6 +35,8 @@ SPOKEN = {
     "zéro": 0, "un": 1, "deux": 2, "trois": 3, "quatre": 4, "cinq": 5, "sept": 7, "huit": 8, "neuf": 9,
     "cero": 0, "uno": 1, "dos": 2, "tres": 3, "cuatro": 4, "cinco": 5, "seis": 6, "siete": 7, "ocho": 8, "nueve": 9,
 }
+POINTS = frozenset(("plus", "dot", "point", "punkt", "punto"))
+SPOKEN_OR_DIGIT = frozenset(SPOKEN) | POINTS | frozenset("0123456789")
 INVISIBLE = "­​‌‍⁠﻿"
 
 
@@ -52,7 +55,7 @@ def _character_table() -> dict[int, str]:
 
 
 TABLE = _character_table()
-ODD = re.compile("[" + "".join(re.escape(chr(c)) for c in TABLE if c > 127) + INVISIBLE + "]")
+ODD = frozenset(chr(c) for c in TABLE if c > 127) | frozenset(INVISIBLE)
 HIDDEN = re.compile(f"[{INVISIBLE}]+")
 _WORDS = "|".join(sorted(SPOKEN, key=len, reverse=True))
 _ITEM = rf"(?:{_WORDS}|[0-9])"
@@ -90,7 +93,7 @@ def plain_spans(text: str) -> list[Span]:
             found.append((0, start, m.end()))
             free = m.end()
         at = text.find("@", max(at + 1, free))
-    for m in IP.finditer(text):
+    for m in IP.finditer(text) if DOTTED.search(text) else ():
         if all(len(p := x.lstrip("0")) < 4 and int(p or 0) <= 255 for x in m.group().split(".")):
             found.append((1, m.start(), m.end()))
     for m in CARD.finditer(text):
@@ -138,6 +141,19 @@ class Rewriting:
         return end + into - len(new) + last
 
 
+def _may_spell(low: str) -> bool:
+    """Whether two words or digits of SPELLED stand side by side, as inside any four they do; far cheaper than its pattern."""
+    words = low.replace("-", " ").replace(",", " ").split()
+    before = False
+    for w in words:
+        if w not in POINTS:
+            now = w in SPOKEN_OR_DIGIT
+            if now and before:
+                return True
+            before = now
+    return False
+
+
 def _spoken_edits(text: str) -> list[tuple[int, int, str]]:
     edits: list[tuple[int, int, str]] = []
     low = text.lower()
@@ -153,7 +169,7 @@ def _spoken_edits(text: str) -> list[tuple[int, int, str]]:
             if not TOP_LEVEL.search(m.group()):
                 continue
             edits += [(d.start(), d.end(), ".") for d in SPOKEN_DOT.finditer(text, m.start(1), m.end(1))]
-    for m in SPELLED.finditer(text):
+    for m in SPELLED.finditer(text) if _may_spell(low) else ():
         if not any(c.isalpha() for c in m.group()):
             continue
         parts = [p.lower() for p in SPELLED_PART.findall(m.group())]
@@ -169,7 +185,7 @@ def _spoken_edits(text: str) -> list[tuple[int, int, str]]:
 
 def hidden_spans(text: str, plain: list[Span]) -> list[Span]:
     """Spans that only the normal form shows; each reaches beyond any plain span of its kind."""
-    odd = not text.isascii() and ODD.search(text) is not None
+    odd = not text.isascii() and not ODD.isdisjoint(text)
     first = Rewriting(text, [(m.start(), m.end(), "") for m in HIDDEN.finditer(text)] if odd else [])
     ascii_like = first.text.translate(TABLE) if odd else first.text
     second = Rewriting(ascii_like, _spoken_edits(ascii_like))

@@ -78,3 +78,12 @@ def test_query_and_redaction(spark):
     assert clean.schema == docs.schema
     assert sorted(str(r.text) for r in clean.collect()) == ["", "None", "[EMAIL]", "[EMAIL]", "[EMAIL] and [PHONE]"]
     assert pii.find_pii(docs.limit(0)).count() == 0
+
+
+def test_quick_test_for_spelled_digits_misses_none():
+    rng = random.Random(7)
+    parts = ["one", "Two", "un", "neun", "3", "44", "dot", "plus", " ", "-", ", ", " dot ", "x", ".", ")"]
+    for _ in range(30_000):
+        text = "".join(rng.choice(parts) + rng.choice(["", " "]) for _ in range(rng.randint(4, 14)))
+        if pii.SPELLED.search(text):
+            assert pii._may_spell(text.lower()), text
