@@ -21,10 +21,10 @@ def texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
 
-def pieces(batch: pa.RecordBatch, column: str) -> Iterator[pa.RecordBatch]:
-    """Slices of a batch whose values in a string or binary column have about BATCH_BYTES."""
+def pieces(batch: pa.RecordBatch, column: str, most: int = BATCH_BYTES) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch whose values in a string or binary column have about ``most`` bytes."""
     size = batch.column(column).nbytes
-    if size <= BATCH_BYTES or batch.num_rows <= 1:
+    if size <= most or batch.num_rows <= 1:
         if batch.num_rows:
             yield batch
         return
@@ -33,20 +33,20 @@ def pieces(batch: pa.RecordBatch, column: str) -> Iterator[pa.RecordBatch]:
     lengths = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False)
     start = held = 0
     for i, n in enumerate(lengths):
-        if held and held + n > BATCH_BYTES:
+        if held and held + n > most:
             yield batch.slice(start, i - start)
             start, held = i, 0
         held += int(n)
     yield batch.slice(start)
 
 
-def arrow_map(df: DataFrame, column: str, kernel: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch]], schema: str) -> DataFrame:
+def arrow_map(df: DataFrame, column: str, kernel: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch]], schema: str, most: int = BATCH_BYTES) -> DataFrame:
     """mapInArrow over bounded slices.  kernel() is called once a task and returns the function of a slice."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         each = kernel()
         for batch in batches:
-            for part in pieces(batch, column):
+            for part in pieces(batch, column, most):
                 yield each(part)
 
     return df.mapInArrow(run, schema)

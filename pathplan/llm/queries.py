@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_topk, mixing, page_text, pii, piece_codec, quality_gam, shingle_forest, telephony, token_counts
+from . import exact_repeats, exact_topk, mixing, page_text, pii, piece_codec, quality_gam, shingle_forest, telephony, token_counts
 from .common import table
 
 
@@ -52,10 +52,14 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), model_path())
 
 
+def op9_exact_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return exact_repeats.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op10_page_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return page_text.extract_text(table(spark, sf_dir, "pages")).withColumn("n_chars", F.char_length("text").cast("long"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_telephony_audio, op2_sentencepiece, op3_pii, op4_quality_gam, op5_mixing, op6_exact_topk, op7_shingle_join, op8_token_counts, op10_page_text)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_telephony_audio, op2_sentencepiece, op3_pii, op4_quality_gam, op5_mixing, op6_exact_topk, op7_shingle_join, op8_token_counts, op9_exact_repeats, op10_page_text)}
 
 ORACLE_SQL: dict[str, str] = {"op5_mixing": mixing.ORACLE_SQL, "op6_exact_topk": exact_topk.ORACLE_SQL}
