@@ -1,8 +1,63 @@
-"""The corpus pipeline (its stages follow)."""
+"""A corpus pipeline of five stages, from raw documents to token ids.
 
-STAGES = []
-ORACLE_SQL = None
+Documents that the quality model rejects go; of near duplicates one stays; personal data are replaced by marks; sources are
+mixed to their target weights, in training order; what is left is encoded (and decoded, to prove that nothing is lost).
+Every stage works on all rows that the one before kept.  SQL can't express a trained model or a shingle join, so there is
+no SQL for the result; tests/llm/test_pipeline.py holds the stages against plain versions.
+"""
 
+from __future__ import annotations
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+
+from pathplan.llm import mixing, pii, piece_codec, quality_gam, shingle_forest
+from pathplan.llm.queries import model_path
+from pathplan.storage import scratch_path
+
+Stage = Callable[[SparkSession, DataFrame, str], DataFrame]
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    model = quality_gam.train(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    return quality_gam.keep_good(docs, model)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return shingle_forest.keep_one(docs)
+
+
+def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return pii.redact(docs)
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    return mixing.training_order(docs)
+
+
+def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    coded = piece_codec.round_trip(docs, model_path())
+    return piece_codec.digest(coded, keep_ids=True)
+
+
+STAGES: list[tuple[str, Stage]] = [
+    ("quality", quality),
+    ("near_duplicates", near_duplicates),
+    ("personal_data", personal_data),
+    ("mix", mix),
+    ("encode", encode),
+]
+
+ORACLE_SQL: str | None = None
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256, ids) of each document of the mix, every stage but the last written to
+    the shared folder."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    for name, stage in STAGES[:-1]:
+        path = scratch_path(spark, name)
+        stage(spark, docs, sf_dir).write.parquet(path)
+        docs = spark.read.schema(docs.schema).parquet(path)
+    return STAGES[-1][1](spark, docs, sf_dir)

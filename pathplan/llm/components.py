@@ -5,16 +5,18 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import saved
+
 
 def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
     """(node, root) of every node that an edge (u, v) joins to another; root is the component's smallest node.
 
     Edges of a node to itself count for nothing.  Every round is written to the checkpoint folder; what it compares to know
     that nothing changes is one count and one sum."""
-    now = edges.select("u", "v").filter("u <> v").distinct().checkpoint()
+    now = saved(edges.select("u", "v").filter("u <> v").distinct())
     before = None
     for _ in range(most_rounds):
-        now = _small_star(_large_star(now)).checkpoint()
+        now = saved(_small_star(_large_star(now)))
         mark = now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if tuple(mark) == before:
             return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())

@@ -22,6 +22,8 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..storage import saved
+
 SHARD_ROWS = 16_384
 QUERY_ROWS = 2_048
 STEP = 256
@@ -210,9 +212,9 @@ def exact_top_k(vectors: DataFrame, id_col: str = "vec_id", vector_col: str = "e
     Vectors that are null or hold null or non-finite components take no part; shorter vectors count as if zeros followed.
     Rows with equal ids are different candidates (and each is a query), ties among them in any order; a row with a null id
     is a candidate, its id the last in ties.  An empty table gives an empty result."""
-    shards = pack_vectors(vectors, id_col, vector_col, factor).checkpoint()
+    shards = saved(pack_vectors(vectors, id_col, vector_col, factor))
     n_rows, slots = shards.agg(F.coalesce(F.sum("n"), F.lit(0)), F.greatest(F.count(F.lit(1)), F.lit(1))).first()
-    queries = pack_queries(shards, every, max(1, n_rows // every // QUERY_ROWS)).checkpoint()
+    queries = saved(pack_queries(shards, every, max(1, n_rows // every // QUERY_ROWS)))
 
     def first(shard, row):
         cutoff = local_cutoffs(shard, _unpack(row), k, parts)

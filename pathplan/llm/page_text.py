@@ -22,6 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..storage import saved
 from .common import arrow_map
 
 #: A host needs so many different pages with a node before its importance counts.
@@ -240,7 +241,7 @@ def importance(nodes: DataFrame) -> DataFrame:
     """(host, key, pages, importance) of every node of every site's merged tree.
 
     A branch is worth its own presentation, less the more child styles it has, and what the texts below it are worth."""
-    trees = merged_trees(nodes).checkpoint()
+    trees = saved(merged_trees(nodes))
     below = trees.filter("words_pages is not null").select("host", F.explode("above").alias("key"), "words_pages", "words_entropy")
     content = below.groupBy("host", "key").agg((F.sum(F.col("words_pages") * F.col("words_entropy")) / F.sum("words_pages")).alias("content"))
     share = F.pow(F.lit(DECAY), F.col("children").cast("double"))
@@ -260,7 +261,7 @@ def extract_text(pages: DataFrame, id_col: str = "page_id", url_col: str = "url"
     A null html counts as empty and has an empty text; rows with equal or null ids stay apart; other columns are ignored;
     an empty table gives an empty result.  Many copies of a page count as one when a site's tree is made."""
     slim = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url"), host_of(F.col(url_col)).alias("host"), F.coalesce(F.col(html_col), F.lit("")).alias("html"))
-    models = site_models(slim.select("host", "html")).checkpoint()
+    models = saved(site_models(slim.select("host", "html")))
     small = models.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS and (models.agg(F.max(F.size("dropped"))).first()[0] or 0) * BROADCAST_HOSTS <= 1 << 23
     with_model = slim.join(F.broadcast(models) if small else models, "host", "left")
 

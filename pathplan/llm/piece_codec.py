@@ -345,11 +345,12 @@ def round_trip(docs: DataFrame, model_path: str, id_col: str = "doc_id", text_co
     return arrow_map(texts(docs, id_col, text_col), "text", kernel, "doc_id long, ids array<int>, text string")
 
 
-def digest(coded: DataFrame) -> DataFrame:
-    """Digest columns of (doc_id, ids, text)."""
+def digest(coded: DataFrame, keep_ids: bool = False) -> DataFrame:
+    """Digest columns of (doc_id, ids, text), and the ids themselves if asked."""
     return coded.select(
         "doc_id",
         F.size("ids").cast("long").alias("n_tokens"),
         F.sha2(F.array_join(F.col("ids").cast("array<string>"), " ").cast("binary"), 256).alias("ids_sha256"),
         F.sha2(F.col("text").cast("binary"), 256).alias("decoded_sha256"),
+        *(["ids"] if keep_ids else []),
     )

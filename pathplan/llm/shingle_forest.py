@@ -22,6 +22,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..storage import saved
 from .common import arrow_map
 from .components import components
 
@@ -222,8 +223,8 @@ def _source(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 def _classes(docs: DataFrame, width: int, threshold: float, trees: int, depth: int, recall: float) -> tuple[DataFrame, DataFrame]:
     """Sketches of the rows (doc_id, text_key, text), and the class and links of each different set."""
-    sketch = sketches(docs, width, trees, prefix_length(trees, depth, threshold, recall)).checkpoint()
-    members = _members(sketch).checkpoint()
+    sketch = saved(sketches(docs, width, trees, prefix_length(trees, depth, threshold, recall)))
+    members = saved(_members(sketch))
     near = members.join(_clusters(members).withColumnsRenamed({"node": "id", "root": "cluster"}), "id").drop("keys")
     sizes = near.groupBy("cluster").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_MEMBERS), F.ceil(F.sum("size") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
     placed = near.join(sizes, "cluster").withColumn("block", F.pmod(F.xxhash64("id", F.lit(1)), F.col("blocks")).cast("int"))
@@ -232,7 +233,7 @@ def _classes(docs: DataFrame, width: int, threshold: float, trees: int, depth: i
     spread = whole.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     tasks = spread.withColumns({"low": F.least("block", "other"), "high": F.greatest("block", "other")}).drop("other")
     keys = "cluster", "low", "high"
-    compared = _compare(tasks.repartition(*keys).sortWithinPartitions(*keys, "block", "id"), width, threshold).checkpoint()
+    compared = saved(_compare(tasks.repartition(*keys).sortWithinPartitions(*keys, "block", "id"), width, threshold))
     links = compared.groupBy("id").agg(F.sum("links").alias("links"), F.min(F.when(~F.col("split"), F.col("root"))).alias("root"))
     hung = components(compared.filter("split").select(F.col("id").alias("u"), F.col("root").alias("v"))).withColumnsRenamed({"node": "id", "root": "far"})
     rooted = links.join(hung, "id", "left").select("id", "links", F.coalesce("root", "far", "id").alias("root"))
