@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..storage import saved
-from .common import arrow_map
+from .common import arrow_map, pieces
 from .components import components
 
 WIDTH = 5
@@ -34,7 +34,9 @@ RECALL = 0.9999
 #: Most members and shingles (in expectation) of a block of a cluster.
 BLOCK_MEMBERS = 512
 BLOCK_SHINGLES = 400_000
-WORDS_KEPT = 500_000
+#: Text bytes of one call of a kernel.
+SLICE = 1 << 20
+WORDS_KEPT = 120_000
 
 
 def prefix_length(trees: int, depth: int, threshold: float, recall: float) -> int:
@@ -125,7 +127,7 @@ def sketches(docs: DataFrame, width: int, trees: int, length: int) -> DataFrame:
 
         return each
 
-    return arrow_map(docs, "text", kernel, "doc_id long, text_key binary, set_key binary, size int, keys array<long>")
+    return arrow_map(docs, "text", kernel, "doc_id long, text_key binary, set_key binary, size int, keys array<long>", SLICE)
 
 
 def linked(sets: list[np.ndarray], threshold: float, left: int | None = None) -> np.ndarray:
@@ -188,8 +190,7 @@ def _compare(tasks: DataFrame, width: int, threshold: float) -> DataFrame:
             return pa.RecordBatch.from_arrays([pa.array(ids), pa.array(reach @ copies), pa.array(_roots(reach, ids)), pa.array([split] * len(ids))], ["id", "links", "root", "split"])
 
         for batch in batches:
-            for start in range(0, batch.num_rows, 256):
-                part = batch.slice(start, 256)
+            for part in pieces(batch, "text", SLICE):
                 rows = part.to_pylist()
                 for row, s in zip(rows, shingles.sets([r["text"] for r in rows]), strict=True):
                     task = row["cluster"], row["low"], row["high"]
