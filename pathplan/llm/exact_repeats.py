@@ -32,7 +32,7 @@ GRAM = 64
 HOT_STRETCHES = 2_000
 HOT_BYTES = 8 << 20
 SLICE = 1 << 20
-GATHER = 4 << 20
+GATHER = 1 << 20
 BASE = np.uint64(0x9E3779B97F4A7C15)
 #: Of a set of suffixes: not all have the same byte before them.
 MIXED = -1
@@ -126,69 +126,99 @@ def shared_prefix(a: bytes, b: bytes) -> int:
     return low
 
 
-def repeat_intervals(lcp: list[int], left: list[int], least: int) -> Iterator[tuple[int, int, int]]:
-    """(length, first, last) of each maximal repeat of a suffix array.
+def repeat_intervals(lcp: list[int], left: list[int], least: int) -> Iterator[tuple[int, int, int, list[int]]]:
+    """(length, first, last, fresh) of each maximal repeat of a suffix array, longer ones before those they lie in.
 
     lcp[i] is the prefix that suffixes i and i + 1 share.  left[i] is the byte before suffix i, negative where there is
-    none.  The stack holds the open intervals: length, first suffix, and the byte before all of its suffixes so far, MIXED
-    once they differ."""
-    stack: list[list[int]] = []
+    none.  fresh lists the suffixes of the repeat that no longer one has.  The stack holds the open intervals: length, first
+    suffix, the byte before all of its suffixes so far (MIXED once they differ), and those that are fresh."""
+    stack: list[tuple[int, int, list[int], list[int]]] = []
     for i, length in enumerate([*lcp, 0]):
-        first, byte = i, left[i] if left[i] >= 0 else MIXED
+        first, byte, loose = i, left[i] if left[i] >= 0 else MIXED, [i]
         while stack and stack[-1][0] > length:
-            size, first, seen = stack.pop()
-            byte = seen if seen == byte else MIXED
+            size, first, seen, fresh = stack.pop()
+            byte = byte if seen[0] == byte else MIXED
+            if len(fresh) < len(loose):
+                fresh, loose = loose, fresh
+            fresh += loose
+            loose = fresh
             if byte == MIXED:
-                yield size, first, i
+                yield size, first, i, fresh
+                loose = []
         if stack and stack[-1][0] == length:
-            if stack[-1][2] != byte:
-                stack[-1][2] = MIXED
+            if stack[-1][2][0] != byte:
+                stack[-1][2][0] = MIXED
+            stack[-1][3].extend(loose)
         elif length >= least:
-            stack.append([length, first, byte])
+            stack.append((length, first, [byte], loose))
+
+
+class SuffixGroups:
+    """Enhanced suffix arrays of those suffixes of some stretches whose first ``least`` bytes occur again, one array for each
+    such beginning; but only where they can't all be extended to the left alike."""
+
+    #: Beginnings with so many suffixes are sorted by comparing slices in place, others by copies of the suffixes.
+    COPIED_BYTES = 16 << 20
+
+    def __init__(self, texts: list[bytes], least: int):
+        self.texts, self.least = texts, least
+        size = np.array([len(t) for t in texts], np.int64)
+        self.begin = np.r_[0, np.cumsum(size)[:-1]].astype(np.int64)
+        self.flat = np.frombuffer(b"".join(texts), np.uint8)
+        self.owner = np.repeat(np.arange(len(texts)), size)
+
+    def arrays(self) -> Iterator[tuple[list[tuple[int, int]], list[int], list[int]]]:
+        """(suffixes in order as (text, place), shared prefixes, bytes before)."""
+        hashes, least, owner = rolling(self.flat, self.least), self.least, self.owner
+        n = len(hashes)
+        place = np.flatnonzero(owner[:n] == owner[least - 1 : least - 1 + n]) if n else np.zeros(0, np.int64)
+        if not len(place):
+            return
+        key = hashes[place]
+        order = np.argsort(key, kind="stable")
+        place, key = place[order], key[order]
+        first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+        count = np.diff(np.r_[first, len(key)])
+        before = np.where(place == self.begin[owner[place]], MIXED, self.flat[np.maximum(place - 1, 0)].astype(np.int64))
+        low, high = np.minimum.reduceat(before, first), np.maximum.reduceat(before, first)
+        told = (count > 1) & ((low != high) | (low < 0))
+        for a, m in zip(first[told].tolist(), count[told].tolist(), strict=True):
+            whose = owner[place[a : a + m]]
+            where = list(zip(whose.tolist(), (place[a : a + m] - self.begin[whose]).tolist(), strict=True))
+            left = before[a : a + m].tolist()
+            rank = self._sorted(where)
+            lcp = [shared_prefix(self._suffix(where[x]), self._suffix(where[y])) for x, y in zip(rank, rank[1:], strict=False)]
+            yield [where[x] for x in rank], lcp, [left[x] for x in rank]
+
+    def _suffix(self, at: tuple[int, int]) -> bytes:
+        return self.texts[at[0]][at[1] :]
+
+    def _sorted(self, where: list[tuple[int, int]]) -> list[int]:
+        if sum(len(self.texts[t]) - p for t, p in where) <= self.COPIED_BYTES:
+            suffixes = [self._suffix(at) for at in where]
+            return sorted(range(len(where)), key=suffixes.__getitem__)
+        from functools import cmp_to_key
+
+        def order(x: int, y: int) -> int:
+            a, b = self._suffix(where[x]), self._suffix(where[y])
+            return (a > b) - (a < b)
+
+        return sorted(range(len(where)), key=cmp_to_key(order))
 
 
 def maximal_repeats(texts: list[bytes], least: int) -> list[tuple[int, list[tuple[int, int]]]]:
-    """(length, occurrences (text, place)) of every maximal repeat of at least ``least`` bytes.
-
-    Made for stretches that fit into memory; suffixes whose first ``least`` bytes no other has never enter the array."""
-    size = np.array([len(t) for t in texts], np.int64)
-    begin = np.r_[0, np.cumsum(size)[:-1]].astype(np.int64)
-    flat = np.frombuffer(b"".join(texts), np.uint8)
-    hashes = rolling(flat, least)
-    if not len(hashes):
-        return []
-    owner = np.repeat(np.arange(len(texts)), size)
-    n = len(hashes)
-    place = np.flatnonzero(owner[:n] == owner[least - 1 : least - 1 + n])
-    key = hashes[place]
-    order = np.argsort(key, kind="stable")
-    place, key = place[order], key[order]
-    first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]]) if len(key) else np.zeros(0, np.int64)
-    count = np.diff(np.r_[first, len(key)])
-    at_start = place == begin[owner[place]] if len(place) else np.zeros(0, bool)
-    before = np.where(at_start, -1, flat[np.maximum(place - 1, 0)].astype(np.int64)) if len(place) else place
-    found: list[tuple[int, list[tuple[int, int]]]] = []
-    if not len(first):
-        return found
-    low, high = np.minimum.reduceat(before, first), np.maximum.reduceat(before, first)
-    for a, m in zip(first[(count > 1) & ((low != high) | (low < 0))].tolist(), count[(count > 1) & ((low != high) | (low < 0))].tolist(), strict=True):
-        members = place[a : a + m].tolist()
-        whose = owner[place[a : a + m]].tolist()
-        suffixes = [texts[t][p - int(begin[t]) :] for t, p in zip(whose, members, strict=True)]
-        rank = sorted(range(m), key=suffixes.__getitem__)
-        lcp = [shared_prefix(suffixes[x], suffixes[y]) for x, y in zip(rank, rank[1:], strict=False)]
-        left = [int(before[a + x]) if before[a + x] >= 0 else MIXED for x in rank]
-        for length, low_at, high_at in repeat_intervals(lcp, left, least):
-            found.append((length, [(whose[x], members[x] - int(begin[whose[x]])) for x in rank[low_at : high_at + 1]]))
-    return found
-
-
-def covered(repeats: list[tuple[int, list[tuple[int, int]]]]) -> dict[int, list[tuple[int, int]]]:
-    """Of each text, the merged (start, end) of all occurrences."""
+    """(length, occurrences (text, place)) of every maximal repeat of at least ``least`` bytes of stretches in memory."""
+    return [(n, suffixes[first : last + 1]) for suffixes, lcp, left in SuffixGroups(texts, least).arrays() for n, first, last, _ in repeat_intervals(lcp, left, least)]
+
+
+def covered(texts: list[bytes], least: int) -> dict[int, list[tuple[int, int]]]:
+    """Of each text, the merged (start, end) of all occurrences of maximal repeats; a suffix counts with its longest."""
     spans: dict[int, list[tuple[int, int]]] = {}
-    for length, places in repeats:
-        for text, at in places:
-            spans.setdefault(text, []).append((at, at + length))
+    for suffixes, lcp, left in SuffixGroups(texts, least).arrays():
+        for length, _, _, fresh in repeat_intervals(lcp, left, least):
+            for x in fresh:
+                text, at = suffixes[x]
+                spans.setdefault(text, []).append((at, at + length))
     return {t: merge_spans(s) for t, s in spans.items()}
 
 
@@ -243,11 +273,16 @@ STRETCH = "gram long, text_key binary, start int, stretch binary"
 
 
 def _stretches(texts: DataFrame, least: int) -> DataFrame:
-    """The bytes under each run listed in the column runs (gram, start, stop)."""
+    """The bytes under each run listed in the column runs (gram, start, stop), at most ``least`` windows in a row: a text that
+    repeats itself all over makes one long run, whose suffixes would each be as long."""
 
     def kernel():
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
-            rows = [(r["gram"], k, r["start"], t[r["start"] : r["stop"] + least]) for k, t, runs in zip(*(part.column(c).to_pylist() for c in ("text_key", "text", "runs")), strict=True) for r in runs]
+            rows = []
+            for key, text, runs in zip(*(part.column(c).to_pylist() for c in ("text_key", "text", "runs")), strict=True):
+                for r in runs:
+                    for at in range(r["start"], r["stop"] + 1, least):
+                        rows.append((r["gram"], key, at, text[at : min(at + 2 * least - 1, r["stop"] + least)]))
             kinds = (pa.int64(), pa.binary(), pa.int32(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)], ["gram", "text_key", "start", "stretch"])
 
@@ -267,7 +302,7 @@ def _gathered_spans(stretches: DataFrame, least: int) -> DataFrame:
         size, last = 0, None
 
         def settle() -> pa.RecordBatch:
-            spans = covered(maximal_repeats([h[2] for h in held], least))
+            spans = covered([h[2] for h in held], least)
             rows = [(held[i][0], held[i][1] + a, held[i][1] + b) for i, found in spans.items() for a, b in found]
             return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.binary(), pa.int32(), pa.int32()))], ["text_key", "start", "end"])
 

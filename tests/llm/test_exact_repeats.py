@@ -65,6 +65,21 @@ def test_maximal_repeats_are_those_of_the_definition():
                 want.append((len(s), sorted(at)))
         got = [(n, sorted(at)) for n, at in er.maximal_repeats(texts, 4)]
         assert sorted(got) == sorted(want), texts
+        spans = defaultdict(list)
+        for n, at in want:
+            for t, i in at:
+                spans[t].append((i, i + n))
+        assert er.covered(texts, 4) == {t: er.merge_spans(s) for t, s in spans.items()}
+
+
+def test_periodic_texts_stay_cheap(monkeypatch):
+    texts = [b"a" * 30_000, b"abcabcabd" * 3_000, b"x" + b"ab" * 9_000]
+    pieces = [t[i : i + 799] for t in texts for i in range(0, len(t) - 399, 400)]
+    got = er.covered(pieces, 400)
+    assert all(got[i][0][1] >= min(400, len(p)) for i, p in enumerate(pieces))
+    some = er.covered(pieces[:20], 400)
+    monkeypatch.setattr(er.SuffixGroups, "COPIED_BYTES", 0)
+    assert er.covered(pieces[:20], 400) == some
 
 
 def test_runs_cover_all_windows_and_equal_windows_share_grams():
