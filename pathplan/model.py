@@ -63,7 +63,8 @@ class Graph:
         return replace(self, edges=edges, nodes=self.nodes.unionByName(missing, allowMissingColumns=True))
 
     def reversed(self) -> Graph:
-        return replace(self, edges=self.edges.withColumnsRenamed({"src": "dst", "dst": "src"}), name=f"{self.name}_reversed")
+        rest = [c for c in self.edges.columns if c not in ("src", "dst")]
+        return replace(self, edges=self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *rest), name=f"{self.name}_reversed")
 
     def saved(self) -> Graph:
         return replace(self, nodes=saved(self.nodes), edges=saved(self.edges), hierarchy=saved(self.hierarchy) if self.hierarchy is not None else None)
