@@ -356,11 +356,12 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     repeated = saved(grams.filter("a <> b").select("gram", ((F.col("n") > HOT_STRETCHES) | (F.col("bytes") > HOT_BYTES)).alias("hot")))
     some_hot = repeated.filter("hot").limit(1).count() > 0
     texts = rows.groupBy("text_key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies"))
-    listed = _run_rows(texts.select("text_key", "text"), least).join(repeated, "gram")
+    # All uses of texts take all its columns: then its shuffle is done once and read again.
+    listed = _run_rows(texts, least).join(repeated, "gram")
 
     def stretches(runs: DataFrame) -> DataFrame:
         by_text = runs.groupBy("text_key").agg(F.collect_list(F.struct("gram", "start", "stop")).alias("runs"))
-        return _stretches(texts.select("text_key", "text").join(by_text, "text_key"), least)
+        return _stretches(texts.join(by_text, "text_key"), least)
 
     spans = _gathered_spans(stretches(listed.filter("not hot")).repartition("gram").sortWithinPartitions("gram"), least)
     if some_hot:
