@@ -32,7 +32,7 @@ class GraphStats:
 
 def pick(nodes: DataFrame, n: int, seed: int = 0, column: str = "node_id") -> DataFrame:
     """n ids in the order of an integer hash: the same on every run and every engine."""
-    key = (F.col(column) * 7919 + seed * 104729) % 1_000_003
+    key = (F.pmod(F.col(column), F.lit(1_000_003)) * 7919 + seed * 104729) % 1_000_003
     return nodes.select(column).orderBy(key, column).limit(n)
 
 
