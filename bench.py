@@ -34,23 +34,22 @@ def session() -> SparkSession:
     return spark
 
 
-def sweep(kernel, queries: int = 1000, seed: int = 1) -> dict:
+def sweep(kernel, queries: int = 200, seed: int = 1) -> dict:
     """Mean milliseconds of one query reach(v, W) by both strategies, for growing W; v and W are picked by an integer hash."""
     out = {"set": {}, "pair": {}}
     ids = kernel.ids
     for width in WIDTHS:
-        rounds = queries if width <= 30 else max(20, queries * 30 // width)
         order = lambda i: (np.arange(width, dtype=np.int64) * 7919 + i * 104729 + seed) % len(ids)  # noqa: E731, B023
-        picks = [(int(ids[i * 7919 % len(ids)]), ids[order(i)]) for i in range(rounds)]
-        began = time.perf_counter()
-        for v, w in picks:
-            kernel.members(*kernel.search(v), np.searchsorted(ids, w))
-        out["set"][width] = (time.perf_counter() - began) / rounds * 1000
-        began = time.perf_counter()
-        for v, w in picks:
-            for x in w.tolist():
-                kernel.search(v, x)
-        out["pair"][width] = (time.perf_counter() - began) / rounds * 1000
+        for strategy, rounds in (("set", queries), ("pair", max(2, queries // width))):
+            picks = [(int(ids[i * 7919 % len(ids)]), ids[order(i)]) for i in range(rounds)]
+            began = time.perf_counter()
+            for v, w in picks:
+                if strategy == "set":
+                    kernel.members(*kernel.search(v), np.searchsorted(ids, w))
+                else:
+                    for x in w.tolist():
+                        kernel.search(v, x)
+            out[strategy][width] = round((time.perf_counter() - began) / rounds * 1000, 3)
     out["crossover"] = max((w for w in WIDTHS if out["pair"][w] <= out["set"][w]), default=0)
     out["set_growth"] = out["set"][WIDTHS[-1]] / out["set"][1]
     out["pair_growth"] = out["pair"][WIDTHS[-1]] / out["pair"][1]
@@ -63,6 +62,7 @@ def main() -> None:
     from pathplan.operators.interval_index import build_index
     from pathplan.operators.search import KernelIndex
     from pathplan.plans import cost
+    from pathplan.sources.graphs import random_graph
 
     times: dict[str, float] = {}
     more: dict[str, object] = {}
@@ -85,7 +85,8 @@ def main() -> None:
         if g is not None and index is not None:
             more[f"index_{graph}"] = index.stats() | {"edges": g.edges.count()}
     timed("build_forest_skewed", lambda: build_index(queries.engine(spark, SF, "skewed").graph, "forest").stats())
-    kernel = timed("collect_kernel", lambda: KernelIndex.collect(queries.engine(spark, SF, "random").get("index")))
+    # The sweep has the size of the published experiment: 10,000 nodes, about 20,000 edges.
+    kernel = timed("build_10k", lambda: KernelIndex.collect(build_index(random_graph(spark, SF, 10_000).normalized().saved())))
     if kernel is not None:
         more["sweep_ms"] = timed("sweep_w", lambda: sweep(kernel))
     for name in ("reach_set", "reach_kernel", "phi_kernel", "phi_pairs", "phi_bfs", "phi_dfs", "phi_semi", "len_between", "concept_thing", "pattern_affected", "pattern_two_paths", "subgraph_supply", "via_node", "degree_stats", "topk_reach"):

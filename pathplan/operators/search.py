@@ -230,6 +230,13 @@ class KernelIndex:
                 starts, first = np.unique(self.hop_lo[x:y], return_index=True)
                 ends, stops = self.hop_hi[x:y][first], self.hop_stop[x:y][first]
                 work.hops += len(starts)
+                if "simple" in prune and len(starts):
+                    # Hops inside a used interval, or inside another hop of this window, need not wait in the queue.
+                    i = np.searchsorted(los, starts, side="right") - 1
+                    keep = (i < 0) | (np.array(his)[i] < ends)
+                    keep[1:] &= ends[1:] > np.maximum.accumulate(ends)[:-1]
+                    work.pruned_simple += int(len(starts) - keep.sum())
+                    starts, ends, stops = starts[keep], ends[keep], stops[keep]
                 for s, e, t in zip(starts.tolist(), ends.tolist(), stops.tolist(), strict=True):
                     key = (0, s) if hop_order == "pre" else (not t, s) if hop_order == "stop_first" else (not t, s - e)
                     heapq.heappush(heap, (*key, s, e, t))
