@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import json
 import os
+import sys
 import time
 
 import numpy as np
@@ -73,6 +74,7 @@ def main() -> None:
         began = time.perf_counter()
         out = run()
         times[name] = round(time.perf_counter() - began, 3)
+        print(f"{name}: {times[name]} s", file=sys.stderr, flush=True)
         return out
 
     def drain(df) -> int:
@@ -84,18 +86,20 @@ def main() -> None:
         index = timed(f"build_index_{graph}", lambda graph=graph: queries.engine(spark, SF, graph).get("index"))
         if g is not None and index is not None:
             more[f"index_{graph}"] = index.stats() | {"edges": g.edges.count()}
-    timed("build_forest_skewed", lambda: build_index(queries.engine(spark, SF, "skewed").graph, "forest").stats())
     # The sweep has the size of the published experiment: 10,000 nodes, about 20,000 edges.
     kernel = timed("build_10k", lambda: KernelIndex.collect(build_index(random_graph(spark, SF, 10_000).normalized().saved())))
     if kernel is not None:
         more["sweep_ms"] = timed("sweep_w", lambda: sweep(kernel))
-    for name in ("reach_set", "reach_kernel", "phi_kernel", "phi_pairs", "phi_bfs", "phi_dfs", "phi_semi", "len_between", "concept_thing", "pattern_affected", "pattern_two_paths", "subgraph_supply", "via_node", "degree_stats", "topk_reach"):
-        timed(name, lambda name=name: drain(queries.QUERIES[name](spark, SF)))
+    # Path existence from 30 sources to 1,000 targets by every strategy that takes graphs of this size.
+    e = queries.engine(spark, SF, "random")
+    v, w = cost.pick(e.graph.nodes, 30), cost.pick(e.graph.nodes, 1000, seed=1)
+    for strategy in ("kernel", "interval", "dfs", "bfs"):
+        timed(f"phi_{strategy}", lambda strategy=strategy: drain(e.phi(v, w, strategy)))
     if not ONLY or "q_error" in ONLY:
-        e = queries.engine(spark, SF, "random")
-        v, w = queries.some(e, queries.MANY), queries.some(e, queries.TARGETS)
-        guess = cost.estimate_reach(e.graph, e.get("index"), v, w, 32).first()["estimate"]
-        more["phi_q_error"] = cost.q_error(guess, e.phi(v, w, "kernel").count())
+        guess = cost.estimate_reach(e.graph, e.get("index"), e.graph.nodes, w, 32).first()["estimate"] / e.graph.nodes.count() * 30
+        more["phi_q_error"] = round(cost.q_error(guess, e.phi(v, w, "kernel").count()), 3)
+    for name in ("reach_set", "phi_semi", "len_between", "concept_thing", "pattern_affected", "pattern_two_paths", "subgraph_supply", "via_node", "degree_stats", "interval_join_dyadic"):
+        timed(name, lambda name=name: drain(queries.QUERIES[name](spark, SF)))
     try:
         from pathplan.llm import queries as corpus
     except ModuleNotFoundError:

@@ -12,6 +12,8 @@ from ..operators.interval_index import IntervalIndex
 from ..operators.search import search_metrics
 
 ROUND = 20_000.0
+#: Rows that one row of an index costs to make.
+BUILD = 20.0
 
 
 @dataclass(frozen=True)

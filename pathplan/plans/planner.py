@@ -155,9 +155,14 @@ class Engine:
                 continue
             for backward in (False, True):
                 a, b = (w, v) if backward else (v, w)
-                options.append(Step(p, name, backward, out, cost.path_cost(name, a, b, s)))
+                options.append(Step(p, name, backward, out, cost.path_cost(name, a, b, s) + self._still_to_build(name, backward, s)))
         return min(options, key=lambda x: (x.cost, x.strategy, x.backward))
 
+    def _still_to_build(self, strategy: str, backward: bool, s: GraphStats) -> float:
+        """What it costs to make what a strategy needs, unless it is there."""
+        needs = {"closure": "closure", "two_hop": "two_hop", "bfs": None, "dfs": None}.get(strategy, "back_index" if backward else "index")
+        return 0.0 if needs is None or needs in self.made else cost.BUILD * s.rows
+
     # -- running
 
     def bindings(self, scan: logical.NodeScan | str) -> DataFrame:
