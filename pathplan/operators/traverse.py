@@ -49,6 +49,18 @@ def bfs_pairs(graph: Graph, sources: DataFrame, targets: DataFrame, reflexive: b
     return reached.join(one_column(targets, "b"), F.col("node") == F.col("b")).select(F.col("src").alias("a"), "b").distinct()
 
 
+def bounded_recursive_pairs(graph: Graph, sources: DataFrame, targets: DataFrame, depth: int) -> DataFrame:
+    """(a, b) joined by at most ``depth`` edges, as one recursive SQL statement.
+
+    Spark's recursion keeps duplicates and has limits of its own (100 levels, a million rows), so it ends on cycles only by
+    the bound and serves small graphs: the bounded baseline of bfs_pairs."""
+    names = {"v": known(graph, sources, "a"), "e": graph.links, "w": one_column(targets, "b")}
+    return graph.spark.sql(
+        "with recursive r(a, node, len) as (select a, a, 0 from {v} union all select r.a, e.dst, r.len + 1 from r join {e} e on r.node = e.src where r.len < " + str(int(depth)) + ") select distinct r.a, w.b from r join {w} w on r.node = w.b",
+        **names,
+    )
+
+
 class Adjacency:
     """Out-edges as arrays, for kernels on graphs of checked size."""
 

@@ -310,6 +310,16 @@ _phi_built("phi_colink", "colink", "dfs", "node_id % 10 = 0", "node_id % 3 = 1")
 _phi_built("phi_chain", "chain", "dfs", "node_id % 100 = 0", "node_id % 7 = 1")
 
 
+RECURSIVE_V = f"node_id < 2 * {K} and node_id % 50 = 8"
+
+
+@query(sql("supply", reach_cte(ids(RECURSIVE_V)), out=f"select distinct a, node as b from r where node >= 5 * {K} and node < 6 * {K}"))
+def phi_recursive_sql(spark, d):
+    """Six steps lead from a customer to a region, so the bound leaves nothing out."""
+    e = engine(spark, d, "supply")
+    return traverse.bounded_recursive_pairs(e.graph, some(e, RECURSIVE_V), some(e, f"node_id >= 5 * {K} and node_id < 6 * {K}"), 6)
+
+
 @query(sql("random", reach_cte(ids(MANY)), out=f"select distinct node as b from r where {TARGETS.replace('node_id', 'node')}"))
 def phi_semi(spark, d):
     e = engine(spark, d, "random")
@@ -728,6 +738,13 @@ def interval_gaps(spark, d):
     return iv.gaps(n.filter("hi - lo = 63"), n.filter("hi - lo = 15"))
 
 
+@query(f"with {NESTED} select src, count(distinct x)::bigint as n from (select src, unnest(range(lo, hi + 1)) as x from nest) group by src")
+def interval_cover(spark, d):
+    from .functions.aggregates import covered_length
+
+    return _nested(spark, d).groupBy("src").agg(covered_length("lo", "hi").alias("n"))
+
+
 @query(sql("handover", REACH_ALL, out="select distinct a from r where node % 7 = 0"))
 def semi_reach(spark, d):
     e = engine(spark, d, "handover")

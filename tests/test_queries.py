@@ -20,7 +20,7 @@ CHEAP = [
     "graph_random_edges", "graph_skewed_edges", "graph_supply_edges", "graph_handover_edges", "graph_chain_edges", "graph_colink_edges", "concept_edges", "example_index", "example_stop", "example_hops", "example_reach", "reach_set",
     "reach_kernel", "phi_pairs", "phi_dfs", "phi_closure", "phi_two_hop", "index_size_random", "index_node_rows", "tree_labels", "tree_labels_two", "tree_descendants", "concept_estimate", "len_between", "witness_len", "simple_paths",
     "closure_dist", "two_hop_dist", "subgraph_supply", "via_node", "label_path", "pattern_affected", "pattern_not", "interval_join_dyadic", "asof_join", "merge_intervals", "interval_gaps", "concept_rollup", "cube_degree",
-    "grouping_sets_kind", "pivot_reach", "child_rank", "rank_degree", "topk_reach", "sample_nodes", "attrs_string", "attrs_map", "attrs_json", "attrs_decimal", "order_month_edges", "stream_edge_counts", "stream_session_edges", "stream_reach",
+    "grouping_sets_kind", "pivot_reach", "child_rank", "rank_degree", "topk_reach", "sample_nodes", "attrs_string", "attrs_map", "attrs_json", "attrs_decimal", "order_month_edges", "interval_cover", "phi_recursive_sql", "stream_edge_counts", "stream_session_edges", "stream_reach",
 ]
 
 
