@@ -242,7 +242,7 @@ class PieceCodec:
     """Encoder and decoder of one worker, with two generations of cached words: when the younger one is full, it takes
     the place of the older, and words that are met again come back from there."""
 
-    CACHE = 300_000
+    CACHE = 150_000
 
     def __init__(self, path: str):
         self.vocabulary = PieceVocabulary(path)

@@ -22,9 +22,9 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..operators.components import weak_components
 from ..storage import saved
 from .common import arrow_map, pieces
-from .components import components
 
 WIDTH = 5
 THRESHOLD = 0.8
@@ -214,7 +214,7 @@ def _clusters(members: DataFrame) -> DataFrame:
     """(node, root) of members that meet another in some bucket, directly or through others."""
     met = members.select("id", F.explode("keys").alias("key"))
     buckets = met.groupBy("key").agg(F.min("id").alias("least"), F.max("id").alias("most")).filter("least <> most").select("key", "least")
-    return components(met.join(buckets, "key").select(F.col("id").alias("u"), F.col("least").alias("v")))
+    return weak_components(met.join(buckets, "key").select(F.col("id").alias("u"), F.col("least").alias("v")))
 
 
 def _source(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -236,7 +236,7 @@ def _classes(docs: DataFrame, width: int, threshold: float, trees: int, depth: i
     keys = "cluster", "low", "high"
     compared = saved(_compare(tasks.repartition(*keys).sortWithinPartitions(*keys, "block", "id"), width, threshold))
     links = compared.groupBy("id").agg(F.sum("links").alias("links"), F.min(F.when(~F.col("split"), F.col("root"))).alias("root"))
-    hung = components(compared.filter("split").select(F.col("id").alias("u"), F.col("root").alias("v"))).withColumnsRenamed({"node": "id", "root": "far"})
+    hung = weak_components(compared.filter("split").select(F.col("id").alias("u"), F.col("root").alias("v"))).withColumnsRenamed({"node": "id", "root": "far"})
     rooted = links.join(hung, "id", "left").select("id", "links", F.coalesce("root", "far", "id").alias("root"))
     found = members.select("id", "set_key", "copies", "first_id").join(rooted, "id", "left").select("set_key", "first_id", "copies", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), F.coalesce("root", "id").alias("root"))
     firsts = found.groupBy("root").agg(F.min("first_id").alias("class_id"))

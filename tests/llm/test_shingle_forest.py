@@ -5,7 +5,6 @@ import numpy as np
 import pytest
 
 from pathplan.llm import shingle_forest as sf
-from pathplan.llm.components import components
 
 
 def shingles(text):
@@ -103,15 +102,3 @@ def test_linked_equals_sets():
     half = sf.linked(sets, 0.5, 30)
     assert not half[:30, :30].any() and (half[:30, 30:] == want[:30, 30:]).all()
 
-
-def test_components(spark):
-    rng = random.Random(3)
-    edges = [(i, i + 1) for i in range(0, 60)] + [(rng.randint(100, 160), rng.randint(100, 160)) for _ in range(50)] + [(500, i) for i in range(501, 600)] + [(9, 9)]
-    got = {r.node: r.root for r in components(spark.createDataFrame(edges, "u long, v long")).collect()}
-    root = {}
-    for u, v in edges:
-        root.setdefault(u, u), root.setdefault(v, v)
-    for _ in range(200):
-        for u, v in edges:
-            root[u] = root[v] = min(root[u], root[v])
-    assert got == {n: r for n, r in root.items() if any(n in e and e[0] != e[1] for e in edges)}
