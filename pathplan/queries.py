@@ -691,10 +691,11 @@ def join_nl(spark, d):
 INTERVALS = "iv as (select o_orderkey as src, (o_orderkey * 37 % 5000)::bigint as lo, (o_orderkey * 37 % 5000 + o_custkey % 60)::bigint as hi from orders where o_orderkey % 20 = 0), pt as (select distinct (o_custkey * 13 % 5000)::bigint as pre from orders where o_orderkey % 3 = 0)"
 
 
-def _intervals(spark, d) -> tuple[DataFrame, DataFrame]:
+def _intervals(spark, d, whole: bool = False) -> tuple[DataFrame, DataFrame]:
     o = table(spark, d, "orders")
     lo = F.col("o_orderkey") * 37 % 5000
-    return o.filter("o_orderkey % 20 = 0").select(F.col("o_orderkey").alias("src"), lo.alias("lo"), (lo + F.col("o_custkey") % 60).alias("hi")), o.filter("o_orderkey % 3 = 0").select((F.col("o_custkey") * 13 % 5000).alias("pre")).distinct()
+    a, b = (o, o) if whole else (o.filter("o_orderkey % 20 = 0"), o.filter("o_orderkey % 3 = 0"))
+    return a.select(F.col("o_orderkey").alias("src"), lo.alias("lo"), (lo + F.col("o_custkey") % 60).alias("hi")), b.select((F.col("o_custkey") * 13 % 5000).alias("pre")).distinct()
 
 
 def _interval_join(method: str) -> None:
@@ -711,7 +712,10 @@ for _m in ("broadcast", "dyadic", "bins"):
 
 @query(f"with {INTERVALS}, top as (select 0 as g, lo, max(hi) as hi from iv group by lo), cut as (select g, lo, least(hi, coalesce(lead(lo) over (order by lo) - 1, hi)) as hi from top) select pre, lo, hi from pt join cut on pre between lo and hi")
 def asof_join(spark, d):
-    a, b = _intervals(spark, d)
+    return _asof(*_intervals(spark, d))
+
+
+def _asof(a: DataFrame, b: DataFrame) -> DataFrame:
     top = a.groupBy("lo").agg(F.max("hi").alias("hi")).withColumn("src", F.lit(0))
     cut = top.withColumn("hi", F.least("hi", F.coalesce(F.lead("lo").over(Window.partitionBy("src").orderBy("lo")) - 1, F.col("hi"))))
     return iv.sweep_join(cut, b.withColumn("src", F.lit(0))).select("pre", "lo", "hi")
@@ -720,8 +724,8 @@ def asof_join(spark, d):
 NESTED = "nest as (select (o_custkey % 5)::bigint as src, unnest([0, 8, 8])::bigint + o_orderkey % 40 * 100 as lo, unnest([63, 23, 15])::bigint + o_orderkey % 40 * 100 as hi from orders where o_orderkey % 50 = 0)"
 
 
-def _nested(spark, d) -> DataFrame:
-    o = table(spark, d, "orders").filter("o_orderkey % 50 = 0")
+def _nested(spark, d, whole: bool = False) -> DataFrame:
+    o = table(spark, d, "orders").filter("true" if whole else "o_orderkey % 50 = 0")
     kinds = F.explode(F.array(*(F.struct(F.lit(a).cast("long").alias("x"), F.lit(b).cast("long").alias("y")) for a, b in ((0, 63), (8, 23), (8, 15)))))
     base = F.col("o_orderkey") % 40 * 100
     return o.withColumn("k", kinds).select((F.col("o_custkey") % 5).alias("src"), (F.col("k.x") + base).alias("lo"), (F.col("k.y") + base).alias("hi"))
@@ -745,6 +749,61 @@ def interval_cover(spark, d):
     return _nested(spark, d).groupBy("src").agg(covered_length("lo", "hi").alias("n"))
 
 
+# -- the same joins and interval operators over whole tables: no row is left out before the operator
+
+WHOLE_INTERVALS = "iv as (select o_orderkey as src, (o_orderkey * 37 % 5000)::bigint as lo, (o_orderkey * 37 % 5000 + o_custkey % 60)::bigint as hi from orders), pt as (select distinct (o_custkey * 13 % 5000)::bigint as pre from orders)"
+WHOLE_NESTED = "nest as (select (o_custkey % 5)::bigint as src, unnest([0, 8, 8])::bigint + o_orderkey % 40 * 100 as lo, unnest([63, 23, 15])::bigint + o_orderkey % 40 * 100 as hi from orders)"
+WHOLE_FRONTIER = sql("random", out="select a.src, b.dst, count(*)::bigint as ways from edges a join edges b on a.dst = b.src group by all")
+
+
+def _whole_frontier(hint: str | None) -> Query:
+    def run(spark, d):
+        e = engine(spark, d, "random").graph.links
+        step = e.select(F.col("src").alias("at"), "dst")
+        return e.withColumnRenamed("dst", "at").join(step.hint(hint) if hint else step, "at").groupBy("src", "dst").agg(F.count(F.lit(1)).alias("ways"))
+
+    return run
+
+
+query(WHOLE_FRONTIER, "join_frontier_whole")(_whole_frontier(None))
+query(WHOLE_FRONTIER, "join_frontier_merge_whole")(_whole_frontier("merge"))
+
+
+def _interval_join_whole(method: str) -> None:
+    def run(spark, d):
+        a, b = _intervals(spark, d, whole=True)
+        return iv.contain_join(a, b, method=method).select("src", "lo", "hi", "pre")
+
+    query(f"with {WHOLE_INTERVALS} select src, lo, hi, pre from iv join pt on pre between lo and hi", f"interval_join_{method}_whole")(run)
+
+
+for _m in ("broadcast", "dyadic", "bins"):
+    _interval_join_whole(_m)
+
+
+@query(f"with {WHOLE_INTERVALS}, top as (select 0 as g, lo, max(hi) as hi from iv group by lo), cut as (select g, lo, least(hi, coalesce(lead(lo) over (order by lo) - 1, hi)) as hi from top) select pre, lo, hi from pt join cut on pre between lo and hi")
+def asof_join_whole(spark, d):
+    return _asof(*_intervals(spark, d, whole=True))
+
+
+@query(f"with {WHOLE_NESTED} select distinct src, lo, hi from nest a where not exists (select 1 from (select distinct * from nest) b where a.src = b.src and b.lo <= a.lo and a.hi <= b.hi and (b.lo, b.hi) <> (a.lo, a.hi))")
+def merge_intervals_whole(spark, d):
+    return iv.maximal(_nested(spark, d, whole=True)).select("src", "lo", "hi")
+
+
+@query(f"with {WHOLE_NESTED}, big as (select distinct src, lo from nest where hi - lo = 63) select src, lo, lo + 7 as hi from big union all select src, lo + 24, lo + 63 from big")
+def interval_gaps_whole(spark, d):
+    n = _nested(spark, d, whole=True).distinct()
+    return iv.gaps(n.filter("hi - lo = 63"), n.filter("hi - lo = 15"))
+
+
+@query(f"with {WHOLE_NESTED} select src, count(distinct x)::bigint as n from (select src, unnest(range(lo, hi + 1)) as x from (select distinct * from nest)) group by src")
+def interval_cover_whole(spark, d):
+    from .functions.aggregates import covered_length
+
+    return _nested(spark, d, whole=True).distinct().groupBy("src").agg(covered_length("lo", "hi").alias("n"))
+
+
 @query(sql("handover", REACH_ALL, out="select distinct a from r where node % 7 = 0"))
 def semi_reach(spark, d):
     e = engine(spark, d, "handover")
