@@ -6,8 +6,9 @@ with which sequences of child styles (its presentation) and with which texts of
 presentations and contents hardly vary from page to page are the site's furniture: their importance is the entropy of both,
 in units of the number of pages, and branches of low importance are taken from each page.
 
-A site of few pages says little, so elements whose role HTML itself tells (nav, footer, aside, form, ... and usual class
-names) go as well, and where a page marks its article, only that is read.  Plain blocks inside the article are never judged
+A site of few pages says little, so elements whose role HTML itself tells (nav, footer, aside, form, ...) go as well, and
+those with a usual name as a whole class or id.  A name that only has such a word in it (has-sidebar, site-footer) counts
+where the element's text is mostly links.  Names never condemn html, body, main, headings or an outer article.  Where a page marks its article, only that is read.  Plain blocks inside the article are never judged
 by importance: a site of near copies repeats its headings.
 """
 
@@ -54,6 +55,12 @@ FURNITURE_WORDS = frozenset(
     " social related recommended recommendations widget widgets login searchform pagination pager toolbar skip hidden".split()
 )
 MAIN = frozenset(("article", "main"))
+#: What class and id never condemn; an article inside another (a comment, a teaser) is not exempt.
+NEVER_NAMED = frozenset("html body main article h1 h2 h3 h4 h5 h6".split())
+#: Names of state, not of role: has-sidebar, no-comments.
+STATES = ("has-", "has_", "no-", "no_", "with-", "with_", "without-", "without_")
+#: From this share of linked text on, a name with a furniture word in it counts.
+HIGH_LINKS = 0.5
 
 
 def signature(*parts: str) -> int:
@@ -71,6 +78,11 @@ class Style:
     inside: bool
     plain: bool
     label: str = ""
+    article: bool = False
+    #: Whether its names only hint at furniture, and how many characters of its own text there are and are links.
+    suspect: bool = False
+    size: int = 0
+    linked: int = 0
     children: dict[str, int] = field(default_factory=dict)
     blocks: list[str] = field(default_factory=list)
 
@@ -86,17 +98,32 @@ def _attributes(raw: str) -> dict[str, str]:
     return {m[1].lower(): m[2] or m[3] or m[4] or "" for m in ATTRIBUTE.finditer(raw)} if raw.strip() else {}
 
 
-def _style_of(tag: str, attrs: dict[str, str], above: Style) -> tuple[str, bool, bool]:
-    """Label, furniture, plain."""
+def _named(tag: str, attrs: dict[str, str], above: Style) -> tuple[bool, bool]:
+    """Whether class and id say that the element is furniture, and whether they hint at it."""
+    if tag in NEVER_NAMED and not (tag == "article" and above.article):
+        return False, False
+    words = FURNITURE_WORDS if above.inside else FURNITURE_WORDS | {"header"}
+    if above.inside:
+        words = words - {"related"}
+    names = attrs.get("class", "").lower().split()
+    ids = attrs.get("id", "").lower().split()
+    # Sections get their ids from titles.
+    sure = names if tag == "section" or "section" in names else names + ids
+    if not words.isdisjoint(sure):
+        return True, False
+    return False, any(not words.isdisjoint(re.split(r"[^a-z]+", n)) for n in names + ids if not n.startswith(STATES))
+
+
+def _style_of(tag: str, attrs: dict[str, str], above: Style) -> tuple[str, bool, bool, bool]:
+    """Label, furniture, plain, suspect."""
     named = f"{attrs.get('class', '')} {attrs.get('id', '')}".lower()
     furniture = tag in FURNITURE_TAGS or (tag == "header" and not above.inside) or attrs.get("role", "").lower() in FURNITURE_ROLES
+    suspect = False
     if not furniture and attrs:
-        words = set(re.split(r"[^a-z]+", named))
-        if above.inside or tag in MAIN:
-            words.discard("related")
-        furniture = bool(words & FURNITURE_WORDS) or ("header" in words and not above.inside and tag not in MAIN) or "hidden" in attrs or attrs.get("aria-hidden") == "true" or "display:none" in attrs.get("style", "").replace(" ", "").lower()
+        sure, suspect = _named(tag, attrs, above)
+        furniture = sure or "hidden" in attrs or attrs.get("aria-hidden") == "true" or "display:none" in attrs.get("style", "").replace(" ", "").lower()
     label = f"{tag}.{SPACES.sub('.', re.sub('[0-9]+', '0', named.strip()))}" if named.strip() else tag
-    return label + "!" * furniture, furniture, not named.strip()
+    return label + "!" * furniture, furniture, not named.strip(), suspect and not furniture
 
 
 def parse(source: str) -> Page:
@@ -106,28 +133,41 @@ def parse(source: str) -> Page:
     stack: list[tuple[str, int]] = [("page", 0)]
     blocks: list[tuple[int, str]] = []
     held: list[str] = []
+    # How deep the open link stands, 0 without one, and the characters of held in links and in all.
+    link, linked, length = 0, 0, 0
+
+    def hold(text: str) -> None:
+        nonlocal linked, length
+        held.append(text)
+        length += len(text)
+        linked += len(text) if link else 0
 
     def flush() -> None:
+        nonlocal linked, length
         if held:
             text = SPACES.sub(" ", html.unescape("".join(held))).strip()
             held.clear()
             if text:
+                style = styles[stack[-1][1]]
                 blocks.append((stack[-1][1], text))
-                styles[stack[-1][1]].blocks.append(text)
+                style.blocks.append(text)
+                style.size += length
+                style.linked += linked
+            linked = length = 0
 
     at, size = 0, len(source)
     while at < size:
         tag_at = source.find("<", at)
         if tag_at < 0:
-            held.append(source[at:])
+            hold(source[at:])
             break
         if tag_at > at:
-            held.append(source[at:tag_at])
+            hold(source[at:tag_at])
         m = TOKEN.match(source, tag_at)
         if not m:
             if source.find(">", tag_at) < 0 and re.match(r"</?[a-zA-Z!]", source[tag_at : tag_at + 3]):
                 break  # a tag that the page's end cuts off
-            held.append("<")
+            hold("<")
             at = tag_at + 1
             continue
         at = m.end()
@@ -135,6 +175,8 @@ def parse(source: str) -> Page:
             continue
         tag = m[2].lower()
         if tag in INLINE:
+            if tag == "a":
+                link = 0 if m[1] else len(stack)
             continue
         flush()
         if m[1]:
@@ -142,6 +184,7 @@ def parse(source: str) -> Page:
                 if stack[i][0] == tag:
                     del stack[i:]
                     break
+            link = link if link <= len(stack) else 0
             continue
         if tag in RAW:
             if not m[3].endswith("/"):
@@ -163,25 +206,35 @@ def parse(source: str) -> Page:
         if tag in EMPTY or m[3].endswith("/"):
             continue
         above = styles[stack[-1][1]]
-        label, furniture, plain = _style_of(tag, _attributes(m[3]), above)
+        label, furniture, plain, suspect = _style_of(tag, _attributes(m[3]), above)
         if len(stack) > MOST_DEPTH:
             stack.append((tag, stack[-1][1]))
             continue
         index = above.children.get(label)
         if index is None:
             index = above.children[label] = len(styles)
-            styles.append(Style(signature(str(above.key), label), stack[-1][1], tag, above.furniture or furniture, above.inside or tag in MAIN, plain and (above.plain or tag in MAIN), label))
+            styles.append(Style(signature(str(above.key), label), stack[-1][1], tag, above.furniture or furniture, above.inside or tag in MAIN, plain and (above.plain or tag in MAIN), label, above.article or tag == "article", suspect))
         stack.append((tag, index))
     flush()
     return Page(styles, blocks)
 
 
+def _mostly_links(page: Page) -> list[bool]:
+    """Of each style, whether its names hint at furniture and what is below it is mostly links."""
+    size, linked = [s.size for s in page.styles], [s.linked for s in page.styles]
+    for i in range(len(page.styles) - 1, 0, -1):
+        size[page.styles[i].parent] += size[i]
+        linked[page.styles[i].parent] += linked[i]
+    return [s.suspect and linked[i] >= HIGH_LINKS * size[i] > 0 for i, s in enumerate(page.styles)]
+
+
 def main_text(page: Page, dropped: frozenset[int] | set[int]) -> str:
     """Blocks outside furniture and outside branches of low importance; those of the article, where there is one."""
     out = [s.furniture for s in page.styles]
+    lists = _mostly_links(page) if any(s.suspect for s in page.styles) else out
     for i, s in enumerate(page.styles):
         if i and not out[i]:
-            out[i] = out[s.parent] or (s.key in dropped and not (s.inside and s.plain) and s.tag not in ("html", "body", *MAIN))
+            out[i] = out[s.parent] or lists[i] or (s.key in dropped and not (s.inside and s.plain) and s.tag not in ("html", "body", *MAIN))
     kept = [(i, t) for i, t in page.blocks if not out[i]]
     inside = [t for i, t in kept if page.styles[i].inside]
     return " ".join(inside or [t for _, t in kept])

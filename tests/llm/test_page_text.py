@@ -93,3 +93,20 @@ def test_given_pages(spark, sf_dir):
     for r in pages.collect():
         body = re.search(r"<article>(.*?)(?:</article>|\Z)", r.html, re.DOTALL)[1]
         assert got[r.page_id] == " ".join(html.unescape(re.sub(r"<(?!b>|/b>)[^>]*>", "\x00", body)).replace("<b>", "").replace("</b>", "").replace("\x00", " ").split()), r.page_id
+
+
+NAMES = {
+    "<body class='home has-sidebar'><p>text</p></body>": "text",
+    "<html class='hidden'><body id=comments><main class='layout no-comments'><p>text</p></main></body></html>": "text",
+    "<main class=sidebar><article class='related widget'><h2 id='social-impact'>Social impact</h2><p>text</p><h3 id=navigation class=menu>Navigation</h3></article></main>": "Social impact text Navigation",
+    "<article><div class='hidden-gems'><p>gems</p></div><section id=navigation><p>stars</p></section></article>": "gems stars",
+    "<div class='cookie-recipes'><p>Bake with <a href=x>sugar</a> for an hour</p></div>": "Bake with sugar for an hour",
+    "<div class='site-footer'><a href=a>About us</a> <a href=b>Imprint</a></div><p>text</p>": "text",
+    "<div class='main sidebar'><p>aside</p></div><div id=comments><p>nice</p></div><p>text</p>": "text",
+    "<div class='nav-list'><a href=a>One<p>two</div><p>text</p>": "text",
+}
+
+
+@pytest.mark.parametrize("source", NAMES)
+def test_names_condemn_only_what_they_name(source):
+    assert plain(source) == NAMES[source]
