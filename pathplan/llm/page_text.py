@@ -31,7 +31,7 @@ LEAST_PAGES = 8
 LEAST_IMPORTANCE = 0.3
 #: How much of a branch's importance its own presentation keeps for each child style.
 DECAY = 0.9
-#: Deeper elements count as their ancestor at this depth.
+#: Deeper elements are no nodes of the tree; their texts count as their ancestor's at this depth.
 MOST_DEPTH = 48
 #: Models of at most so many hosts are broadcast; larger ones are joined by shuffles.
 BROADCAST_HOSTS = 20_000
@@ -39,7 +39,16 @@ BROADCAST_HOSTS = 20_000
 TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*>|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*+)>", re.DOTALL)
 ATTRIBUTE = re.compile(r"""([a-zA-Z_:][-\w:.]*)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""")
 SPACES = re.compile(r"\s+")
-RAW = frozenset("script style noscript textarea title template iframe svg math object canvas audio video head select button".split())
+#: Text without tags, up to the end tag.
+RAW = frozenset("script style textarea title".split())
+#: Never part of the text, but parsed: they end with their parent at the latest.
+UNSEEN = frozenset("noscript template iframe svg audio video select button".split())
+#: Those that can hold another of their kind.
+NESTED = frozenset(("svg", "template"))
+#: Inside svg, these hold blocks.
+FOREIGN = frozenset(("foreignobject", "desc"))
+OPENS = {t: re.compile(rf"<{t}(?=[\s/>])", re.IGNORECASE) for t in UNSEEN}
+ENDS = {t: re.compile(rf"</{t}\s*>", re.IGNORECASE) for t in UNSEEN}
 RAW_END = {t: re.compile(rf"</{t}\s*>", re.IGNORECASE) for t in RAW}
 EMPTY = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var".split())
@@ -47,6 +56,8 @@ BREAKS = frozenset("br hr".split())
 #: What an opening tag closes when it is open, up to the nearest of the second set.
 CLOSES = {t: ("p", frozenset("div section article main aside nav header footer body td th li blockquote button".split())) for t in "p div ul ol dl table h1 h2 h3 h4 h5 h6 section article main aside nav header footer form pre blockquote figure hr address details fieldset".split()}
 CLOSES |= {"li": ("li", frozenset(("ul", "ol"))), "tr": ("tr", frozenset(("table",))), "td": ("td", frozenset(("tr", "table"))), "th": ("th", frozenset(("tr", "table"))), "dt": ("dd", frozenset(("dl",))), "dd": ("dt", frozenset(("dl",))), "option": ("option", frozenset(("select",)))}
+#: What ends an element that is never seen and lacks its end tag.
+BLOCKS = frozenset(CLOSES) - {"option"} | {"body"}
 FURNITURE_TAGS = frozenset("nav footer aside form menu dialog fieldset".split())
 FURNITURE_ROLES = frozenset("navigation banner contentinfo complementary search dialog alert alertdialog menu menubar toolbar form".split())
 FURNITURE_WORDS = frozenset(
@@ -90,8 +101,10 @@ class Style:
 @dataclass(slots=True)
 class Page:
     styles: list[Style]
-    #: (style, text) in page order.
+    #: (style, text) in page order; styles -1, -2, ... are the first, second, ... of deep.
     blocks: list[tuple[int, str]]
+    #: Styles below the depth limit, which are no nodes; key is the place of the ancestor at the limit.
+    deep: list[Style]
 
 
 def _attributes(raw: str) -> dict[str, str]:
@@ -130,12 +143,25 @@ def parse(source: str) -> Page:
     """The style tree and the blocks of text of a page; anything parses, one character after the other at most twice."""
     root = Style(signature("page"), -1, "page", False, False, True)
     styles = [root]
-    stack: list[tuple[str, int]] = [("page", 0)]
+    deep: list[Style] = []
+    # Tag, style, place in the stack of the outermost unseen element (0: none), whether a block ends that.
+    stack: list[tuple[str, int, int, bool]] = [("page", 0, 0, False)]
+    ahead: dict[tuple[str, bool], int] = {}
     blocks: list[tuple[int, str]] = []
     held: list[str] = []
     # How deep the open link stands, 0 without one, and the characters of held in links and in all.
     link, linked, length = 0, 0, 0
 
+    def of(index: int) -> Style:
+        return styles[index] if index >= 0 else deep[~index]
+
+    def coming(tag: str, start: bool, at: int) -> int:
+        """Where the next start or end tag of an unseen element is; each stretch is searched once."""
+        if ahead.get((tag, start), -1) < at:
+            m = (OPENS if start else ENDS)[tag].search(source, at)
+            ahead[tag, start] = m.start() if m else size
+        return ahead[tag, start]
+
     def hold(text: str) -> None:
         nonlocal linked, length
         held.append(text)
@@ -147,10 +173,10 @@ def parse(source: str) -> Page:
         if held:
             text = SPACES.sub(" ", html.unescape("".join(held))).strip()
             held.clear()
-            if text:
-                style = styles[stack[-1][1]]
+            if text and not stack[-1][2]:
+                style = of(stack[-1][1])
                 blocks.append((stack[-1][1], text))
-                style.blocks.append(text)
+                (style if stack[-1][1] >= 0 else styles[style.key]).blocks.append(text)
                 style.size += length
                 style.linked += linked
             linked = length = 0
@@ -189,15 +215,17 @@ def parse(source: str) -> Page:
         if tag in RAW:
             if not m[3].endswith("/"):
                 end = RAW_END[tag].search(source, at)
-                if tag == "head" and (body := re.compile(r"<body[\s>]", re.IGNORECASE).search(source, at)) and (not end or body.start() < end.start()):
-                    at = body.start()
-                else:
-                    at = end.end() if end else size
+                at = end.end() if end else size
             continue
+        if tag == "head":
+            continue  # what of it is text is raw or unseen, so any other element ends it
+        if tag in BLOCKS and stack[-1][3]:
+            del stack[stack[-1][2] :]
+            link = link if link <= len(stack) else 0
         if tag in CLOSES:
             closes, barrier = CLOSES[tag]
             also = (closes, tag) if tag in ("td", "th", "dt", "dd") else (closes,)
-            for i in range(len(stack) - 1, 0, -1):
+            for i in range(len(stack) - 1, stack[-1][2], -1):
                 if stack[i][0] in also or (tag in ("td", "th") and stack[i][0] in ("td", "th")):
                     del stack[i:]
                     break
@@ -205,38 +233,53 @@ def parse(source: str) -> Page:
                     break
         if tag in EMPTY or m[3].endswith("/"):
             continue
-        above = styles[stack[-1][1]]
+        _, index, unseen, loose = stack[-1]
+        if unseen or tag in UNSEEN:
+            if not unseen:
+                end = coming(tag, False, at)
+                unseen, loose = len(stack), tag == "svg" or end == size or (tag not in NESTED and coming(tag, True, at) < end)
+            stack.append((tag, index, unseen, loose and tag not in FOREIGN))
+            continue
+        above = of(index)
         label, furniture, plain, suspect = _style_of(tag, _attributes(m[3]), above)
         if len(stack) > MOST_DEPTH:
-            stack.append((tag, stack[-1][1]))
+            kind = above.furniture or furniture, above.inside or tag in MAIN, above.article or tag == "article"
+            if suspect or kind != (above.furniture, above.inside, above.article):
+                deep.append(Style(index if index >= 0 else above.key, index, tag, kind[0], kind[1], False, label, kind[2], suspect))
+                index = -len(deep)
+            stack.append((tag, index, 0, False))
             continue
-        index = above.children.get(label)
+        parent, index = index, above.children.get(label)
         if index is None:
             index = above.children[label] = len(styles)
-            styles.append(Style(signature(str(above.key), label), stack[-1][1], tag, above.furniture or furniture, above.inside or tag in MAIN, plain and (above.plain or tag in MAIN), label, above.article or tag == "article", suspect))
-        stack.append((tag, index))
+            styles.append(Style(signature(str(above.key), label), parent, tag, above.furniture or furniture, above.inside or tag in MAIN, plain and (above.plain or tag in MAIN), label, above.article or tag == "article", suspect))
+        stack.append((tag, index, 0, False))
     flush()
-    return Page(styles, blocks)
+    return Page(styles, blocks, deep)
 
 
-def _mostly_links(page: Page) -> list[bool]:
+def _mostly_links(styles: list[Style], above: list[int]) -> list[bool]:
     """Of each style, whether its names hint at furniture and what is below it is mostly links."""
-    size, linked = [s.size for s in page.styles], [s.linked for s in page.styles]
-    for i in range(len(page.styles) - 1, 0, -1):
-        size[page.styles[i].parent] += size[i]
-        linked[page.styles[i].parent] += linked[i]
-    return [s.suspect and linked[i] >= HIGH_LINKS * size[i] > 0 for i, s in enumerate(page.styles)]
+    size, linked = [s.size for s in styles], [s.linked for s in styles]
+    for i in range(len(styles) - 1, 0, -1):
+        size[above[i]] += size[i]
+        linked[above[i]] += linked[i]
+    return [s.suspect and linked[i] >= HIGH_LINKS * size[i] > 0 for i, s in enumerate(styles)]
 
 
 def main_text(page: Page, dropped: frozenset[int] | set[int]) -> str:
     """Blocks outside furniture and outside branches of low importance; those of the article, where there is one."""
-    out = [s.furniture for s in page.styles]
-    lists = _mostly_links(page) if any(s.suspect for s in page.styles) else out
-    for i, s in enumerate(page.styles):
+    nodes = len(page.styles)
+    styles = page.styles + page.deep
+    place = lambda i: i if i >= 0 else nodes + ~i
+    above = [0, *(place(s.parent) for s in styles[1:])]
+    out = [s.furniture for s in styles]
+    lists = _mostly_links(styles, above) if any(s.suspect for s in styles) else out
+    for i, s in enumerate(styles):
         if i and not out[i]:
-            out[i] = out[s.parent] or lists[i] or (s.key in dropped and not (s.inside and s.plain) and s.tag not in ("html", "body", *MAIN))
-    kept = [(i, t) for i, t in page.blocks if not out[i]]
-    inside = [t for i, t in kept if page.styles[i].inside]
+            out[i] = out[above[i]] or lists[i] or (i < nodes and s.key in dropped and not (s.inside and s.plain) and s.tag not in ("html", "body", *MAIN))
+    kept = [(place(i), t) for i, t in page.blocks if not out[place(i)]]
+    inside = [t for i, t in kept if styles[i].inside]
     return " ".join(inside or [t for _, t in kept])
 
 

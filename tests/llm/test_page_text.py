@@ -110,3 +110,34 @@ NAMES = {
 @pytest.mark.parametrize("source", NAMES)
 def test_names_condemn_only_what_they_name(source):
     assert plain(source) == NAMES[source]
+
+
+DEEP = "<div>" * 60
+UNCLOSED = {
+    "<head><title>t</title><p>text": "text",
+    "<head><meta charset=utf-8><title>t</title><style>p{}</style>plain text<p>more": "plain text more",
+    **{f"<article><p>one<{t}>x<p>two</article>": "one two" for t in ("button", "select", "svg", "video", "template", "iframe", "noscript", "audio")},
+    **{f"<article><p>one<{t}>x</p><p>two</p></article><div><{t}>y</{t}></div>": "one two" for t in ("button", "select", "svg", "video")},
+    "<p>one<button>x</button> two<select><option>a<option>b</select> three<svg><g><path d='a'></g></svg> four": "one two three four",
+    "<p>one<svg><foreignObject><p>x</p></foreignObject></svg> two<template><p>y</p></template> three": "one two three",
+    "<article><p>let <math><mi>x</mi></math> be<object><p>old</p></object><canvas>drawn</canvas></article>": "let x be old drawn",
+    "<article><object><p>one<canvas><p>two<math><p>three</article>": "one two three",
+    f"{DEEP}<nav>menu</nav><p>text</p><div class=ad>buy</div><form>q</form><p role=navigation>r</p>": "text",
+    f"<p>site</p>{DEEP}<article><h1>T</h1><p>text</p><footer>f</footer></article><p>after</p>": "T text",
+    f"{DEEP}<div class=site-menu><a href=a>One</a></div><div class=hidden-gems>gems</div>": "gems",
+}
+
+
+@pytest.mark.parametrize("source", UNCLOSED)
+def test_open_and_deep_elements_cost_no_text(source):
+    assert plain(source) == UNCLOSED[source]
+
+
+def test_open_elements_take_linear_time():
+    for source in ("<button>" * 30_000, "<svg>" * 30_000, "<svg><p>" * 20_000, "<template>" * 30_000 + "x", "<select></select>" * 20_000, "<video><p>" * 20_000 + "</video>", DEEP + "<div class=ad-x>" * 20_000, DEEP + "<nav></nav>" * 20_000):
+        plain(source)
+
+
+def test_depth_adds_no_nodes():
+    page = pt.parse(f"{DEEP}<nav>menu</nav><article>text</article>")
+    assert len(page.styles) == pt.MOST_DEPTH + 1 and page.styles[-1].blocks == ["menu", "text"]
