@@ -62,13 +62,34 @@ _ITEM = rf"(?:{_WORDS}|[0-9])"
 #: At least four digits, one after the other; "dot" may stand between them and "plus" before them.
 SPELLED = re.compile(rf"(?<!\w)(?:plus[ -])?{_ITEM}(?:[ ,-]{{1,2}}(?:(?:dot|point|punkt|punto)[ ])?{_ITEM}){{3,}}(?!\w)", re.IGNORECASE)
 SPELLED_PART = re.compile(rf"plus|dot|point|punkt|punto|{_WORDS}|[0-9]", re.IGNORECASE)
-BRACKET = re.compile(r"[ \t]*[\[({<][ \t]*(at|dot|@|\.|punkt|punto|point|arroba)[ \t]*[\])}>][ \t]*", re.IGNORECASE)
-SPOKEN_ADDRESS = re.compile(r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++([ \t]+at[ \t]+)[A-Za-z0-9-]++((?:[ \t]+dot[ \t]+[A-Za-z0-9-]++)+)(?!\w)", re.IGNORECASE)
-SPOKEN_DOT = re.compile(r"[ \t]+dot[ \t]+", re.IGNORECASE)
-#: "at" and "dot" are words too: a spoken address must end as domains do, and its parts are not function words.
-TOP_LEVEL = re.compile(r"(?<!\bthe)(?<!\bat)(?<!\ba)[ \t]dot[ \t]+(?:com|org|net|edu|gov|info|biz|io|co|me|app|dev|eu|de|fr|es|it|nl|uk|us|ch|at|be|pl|ru|in|jp|cn|br|au|ca|mx|test|example|invalid|localhost)\Z", re.IGNORECASE)
+AT_WORDS = "at|arroba|arobase|klammeraffe"
+DOT_WORDS = "dot|punkt|punto|point"
+BRACKET = re.compile(rf"[ \t]*[\[({{<][ \t]*({AT_WORDS}|{DOT_WORDS}|@|\.)[ \t]*[\])}}>][ \t]*", re.IGNORECASE)
+MAY_BRACKET = re.compile(rf"[\[({{<][ \t]*(?:{AT_WORDS}|{DOT_WORDS}|@|\.)")
+_DOTS = rf"((?:[ \t]+(?:{DOT_WORDS})[ \t]+[A-Za-z0-9-]++)+)(?!\w)"
+SPOKEN_ADDRESS = re.compile(rf"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]++([ \t]+({AT_WORDS})[ \t]+)([A-Za-z0-9-]++){_DOTS}", re.IGNORECASE)
+SPOKEN_DOT = re.compile(rf"[ \t]+({DOT_WORDS})[ \t]+([A-Za-z0-9-]++)", re.IGNORECASE)
 #: An address with one sign and spoken dots: name@mail dot example dot com.
-HALF_SPOKEN = re.compile(r"@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)*+((?:[ \t]+dot[ \t]+[A-Za-z0-9-]++)+)(?!\w)", re.IGNORECASE)
+HALF_SPOKEN = re.compile(rf"@([A-Za-z0-9-]++)((?:\.[A-Za-z0-9-]++)*+){_DOTS}", re.IGNORECASE)
+#: Far cheaper than the two patterns: what any match of one of them has inside.
+MAY_SPEAK = re.compile(rf"(?:[ \t](?:{AT_WORDS})[ \t]+|@)[a-z0-9.-]++[ \t]+(?:{DOT_WORDS})[ \t]")
+#: All these are words of texts too.  A spoken domain ends in a label of two or more letters that is none of COMMON, or in one
+#: of TOP_LEVEL; it does not start with one of BEFORE_NOUN.
+LABEL = re.compile(r"[a-z]{2,63}|xn--[a-z0-9-]{2,59}")
+TOP_LEVEL = frozenset("com org net edu gov info biz io co me app dev eu de fr es it nl uk us ch at be pl ru in jp cn br au ca mx test example invalid localhost".split())
+COMMON = frozenset(
+    "the an and or but nor if then than that this these those there here when where which who whom whose what why how all any each every some no not only just also too very so such as at by for from in into of off on onto out over to up"
+    " with without within about after again against before below above under until while during between through because is am are was were be been being do does did has have had can could will would shall should may might must it its he him his"
+    " she her they them their we us our you your my me one two three more most less least many much few both either neither own same other another now once ever never still yet well even almost away back down where near next like per via"
+    " und oder aber nicht der die das den dem des ein eine einen einem einer ist sind war waren wird werden hat haben mit von zu zum zur auf aus bei nach vor im am als wie auch noch nur schon dass weil wenn wir ihr sie er ich man sich"
+    " le les des du et ou mais ne pas que qui dans sur pour par avec sans sous est sont ce cette ces il elle ils elles nous vous je tu on plus au aux"
+    " el los las una unos unas del al y pero que en con por para sin sobre es son fue su sus lo como este esta ese esa yo tu nosotros ellos final".split()
+)
+BEFORE_NOUN = frozenset(
+    "the an this that these those some any each every no one which what such our my his her its their your another same certain other first last next single little big small large tiny red blue black white green yellow brown grey polka bright dark".split()
+) | {"a"}
+#: "at this point": with the English word for the sign and the French one for the dot only these end a domain.
+SURE_END = TOP_LEVEL - COMMON - {"co", "test", "example", "app", "info", "invalid", "net"}
 
 Span = tuple[int, int, int]
 
@@ -154,21 +175,36 @@ def _may_spell(low: str) -> bool:
     return False
 
 
+def _domain_dots(text: str, start: int, end: int, sign: str) -> list[tuple[int, int, str]]:
+    """Edits of the spoken dots of a domain, up to the last label that can end one; none if there is none.
+
+    After a sign and a domain that is whole already ("@.") the labels must be known ones, as after "at" and "point"."""
+    parts = [(m.start(), m.start(2), m[1].lower(), m[2].lower()) for m in SPOKEN_DOT.finditer(text, start, end)]
+    for i in range(len(parts) - 1, -1, -1):
+        _, _, dot, label = parts[i]
+        if sign == "@.":
+            ends = label in (TOP_LEVEL if dot == "dot" else SURE_END)
+        elif sign == "at" and dot == "point":
+            ends = label in SURE_END
+        else:
+            ends = label in TOP_LEVEL or (LABEL.fullmatch(label) is not None and label not in COMMON)
+        if ends and not (i and parts[i - 1][3] in BEFORE_NOUN):
+            return [(a, b, ".") for a, b, _, _ in parts[: i + 1]]
+    return []
+
+
 def _spoken_edits(text: str) -> list[tuple[int, int, str]]:
     edits: list[tuple[int, int, str]] = []
     low = text.lower()
-    for m in BRACKET.finditer(text) if re.search(r"[\[({<][ \t]*(?:at|dot|@|\.|p|arr)", low) else ():
-        edits.append((m.start(), m.end(), "@" if m[1].lower() in ("at", "@", "arroba") else "."))
-    if " dot " in low:
+    for m in BRACKET.finditer(text) if MAY_BRACKET.search(low) else ():
+        edits.append((m.start(), m.end(), "." if m[1].lower() in DOT_WORDS.split("|") or m[1] == "." else "@"))
+    if MAY_SPEAK.search(low):
         for m in SPOKEN_ADDRESS.finditer(text):
-            if not TOP_LEVEL.search(m.group()):
-                continue
-            edits.append((m.start(1), m.end(1), "@"))
-            edits += [(d.start(), d.end(), ".") for d in SPOKEN_DOT.finditer(text, m.start(2), m.end(2))]
+            dots = _domain_dots(text, m.start(4), m.end(4), m[2].lower()) if m[3].lower() not in BEFORE_NOUN else []
+            if dots:
+                edits += [(m.start(1), m.end(1), "@"), *dots]
         for m in HALF_SPOKEN.finditer(text):
-            if not TOP_LEVEL.search(m.group()):
-                continue
-            edits += [(d.start(), d.end(), ".") for d in SPOKEN_DOT.finditer(text, m.start(1), m.end(1))]
+            edits += _domain_dots(text, m.start(3), m.end(3), "@." if m[2] else "@")
     for m in SPELLED.finditer(text) if _may_spell(low) else ():
         if not any(c.isalpha() for c in m.group()):
             continue

@@ -87,3 +87,39 @@ def test_quick_test_for_spelled_digits_misses_none():
         text = "".join(rng.choice(parts) + rng.choice(["", " "]) for _ in range(rng.randint(4, 14)))
         if pii.SPELLED.search(text):
             assert pii._may_spell(text.lower()), text
+
+
+SPOKEN_MAIL = {
+    "ask anna at mail dot se now": "anna at mail dot se",
+    "ask anna at mail dot xyz, please": "anna at mail dot xyz",
+    "ask anna at mail dot ai.": "anna at mail dot ai",
+    "frag anna at mail punkt berlin bitte": "anna at mail punkt berlin",
+    "ask anna@mail dot se": "anna@mail dot se",
+    "escribe a anna arroba correo punto es hoy": "anna arroba correo punto es",
+    "pour anna arobase courriel point fr merci": "anna arobase courriel point fr",
+    "anna at courriel point fr": "anna at courriel point fr",
+    "anna klammeraffe post punkt firma punkt de": "anna klammeraffe post punkt firma punkt de",
+    "anna [arobase] courriel (point) fr": "anna [arobase] courriel (point) fr",
+    "anna at mail dot se dot and more": "anna at mail dot se",
+    "anna@mail punto empresa punto com": "anna@mail punto empresa punto com",
+    "anna at mail dot museum": "anna at mail dot museum",
+}
+
+
+def test_spoken_addresses_of_any_ending():
+    for text, part in SPOKEN_MAIL.items():
+        assert (0, text.index(part), text.index(part) + len(part)) in pii.find_spans(text)[1], (text, pii.find_spans(text))
+
+
+def test_points_that_are_no_dots():
+    for text in (
+        "they stopped at this point in time", "water boils at boiling point in a pot", "we met at one point on the way", "look at every dot matrix printer", "he looked at polka dot curtains", "they stood at meeting point two",
+        "bis jetzt at punkt", "una arroba de trigo punto final", "il est venu au point de rencontre", "look at dot and dash", "stare at paper dot the", "arrive at gate point be quick",
+    ):
+        assert pii.redact_text(text) == text, text
+    assert pii.redact_text("mail a@b.com point taken") == "mail [EMAIL] point taken"
+
+
+def test_long_spoken_runs_take_linear_time():
+    for text in ("a at b" + " dot the" * 50_000, "x at " * 50_000, "a at b dot c " * 30_000, "@b dot " * 30_000, " arroba punto" * 30_000, "a.b" * 100_000 + " at x point "):
+        pii.find_spans(text)
