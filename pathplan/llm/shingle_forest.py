@@ -1,7 +1,7 @@
-"""Near duplicates by Jaccard similarity of word shingles: a MinHash forest finds candidates, exact counts decide.
+"""Near duplicates by Jaccard similarity of word shingles: bands of minima find candidates, exact counts decide.
 
 A text's signature is laid out as ``trees`` sequences of minima.  Texts whose sequences share a prefix in some tree meet;
-the prefix is shortened from the full depth until texts at the threshold are found with the wanted probability.
+the prefix has one fixed length, the longest by which texts at the threshold are found with the wanted probability.
 
 Texts with the same set of shingles are one class member with a number of copies.  Members that meet are joined into
 clusters by their buckets' smallest members, so no bucket is ever expanded into pairs.  Only clusters' texts are gathered;
