@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..conf import DEFAULT, EngineConf, LimitExceeded
+from ..functions.joins import unique_join
 from ..storage import saved
 
 
@@ -13,16 +14,19 @@ def weak_components(edges: DataFrame, most_rounds: int = 100) -> DataFrame:
     """(node, root) of every node with an edge (u, v) to another node; root is the component's least node.
 
     Alternating star contractions: first every node hangs its greater neighbours on the least of its neighbourhood, then
-    itself and its lesser ones.  Rounds are logarithmic in practice; each is saved."""
+    itself and its lesser ones.  Rounds are logarithmic in practice; each is saved.  The rows of a component's least node are
+    those of a hub and are dealt over many tasks."""
     now, before = saved(edges.select("u", "v").filter("u <> v").distinct()), None
+    rows = now.count()
     for _ in range(most_rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.filter("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
-        down = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(down, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v")))
+        least = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).withColumn("m", F.least("u", "m"))
+        large = unique_join(both.filter("v > u"), least, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+        down = large.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n"))
+        small = unique_join(large, down, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v")))
         now = saved(small.filter("u <> v").distinct())
         mark = tuple(now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
+        rows = mark[0]
         if mark == before:
             return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
         before = mark
