@@ -12,6 +12,10 @@ can be extended to the left alike are left out beforehand: a longer repeat holds
 
 Texts that are equal count as one text, all of whose windows are repeated.  Grams of very many stretches (a passage that a
 good part of all texts share) are settled by aggregates over window digests instead of by gathering them.
+
+Passages.  The same steps run on words in place of bytes, in the same pass: a text is then a sequence of 64-bit word hashes,
+a window has ``words`` of them, and only what stands in two different documents counts.  The lowest bit of a gram tells
+which of the two it belongs to.
 """
 
 from __future__ import annotations
@@ -23,11 +27,19 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.joins import unique_join
 from ..storage import saved
 from .common import arrow_map
 
 LEAST = 400
 GRAM = 64
+#: Words of a passage that counts where it stands in two documents, and of a gram of words.
+WORDS = 51
+WORD_GRAM = 8
+#: Bytes of a word's hash.
+WORD = 8
+#: Most windows that are looked at at once.
+CHUNK = 1 << 20
 #: Grams of more stretches, or more bytes of them, are not gathered.
 HOT_STRETCHES = 2_000
 HOT_BYTES = 8 << 20
@@ -78,29 +90,89 @@ def _sliding(x: np.ndarray, width: int, pick) -> np.ndarray:
     return pick(y[: len(y) - rest], y[rest:]) if rest else y
 
 
+SPACE = np.zeros(256, bool)
+SPACE[list(b" \t\n\v\f\r")] = True
+
+
+def _word_hashes(joined: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """(start, hash) of each word, which is what white space of ASCII separates."""
+    flat = np.frombuffer(joined, np.uint8)
+    gap = SPACE[flat]
+    solid = np.flatnonzero(~gap)
+    first = np.flatnonzero(np.r_[True, np.diff(solid) > 1]) if len(solid) else solid
+    if not len(solid):
+        return solid, np.zeros(0, np.uint64)
+    inside = np.arange(len(solid)) - np.repeat(first, np.diff(np.r_[first, len(solid)]))
+    with np.errstate(over="ignore"):
+        power = np.cumprod(np.r_[np.uint64(1), np.full(int(inside.max()), BASE2)])
+        value = (flat[solid].astype(np.uint64) + np.uint64(1)) * power[inside]
+        return solid[first], _mixed(np.add.reduceat(value, first))
+
+
+def word_symbols(texts: list[bytes]) -> list[np.ndarray]:
+    """The word hashes of each text; long texts are cut at white space and taken piece by piece."""
+    pieces, owner = [], []
+    for i, text in enumerate(texts):
+        at = 0
+        while len(text) - at > CHUNK:
+            cut = at + CHUNK
+            while cut < len(text) and not SPACE[text[cut]]:
+                cut += 1
+            pieces.append(text[at:cut])
+            owner.append(i)
+            at = cut
+        pieces.append(text[at:] if at else text)
+        owner.append(i)
+    out: list[list[np.ndarray]] = [[] for _ in texts]
+    first = 0
+    while first < len(pieces):
+        last, size = first, 0
+        while last < len(pieces) and (last == first or size + len(pieces[last]) <= CHUNK):
+            size += len(pieces[last]) + 1
+            last += 1
+        taken = pieces[first:last]
+        start, hashes = _word_hashes(b"\n".join(taken))
+        edge = np.cumsum([0, *(len(t) + 1 for t in taken)])
+        for k, (a, b) in enumerate(zip(np.searchsorted(start, edge[:-1]).tolist(), np.searchsorted(start, edge[1:]).tolist(), strict=True)):
+            out[owner[first + k]].append(hashes[a:b])
+        first = last
+    return [x[0] if len(x) == 1 else np.concatenate(x) for x in out]
+
+
 class Runs:
-    """The runs of windows with the same lowest gram in each of some texts."""
+    """The runs of windows with the same lowest gram in each of some texts, which are bytes or arrays of symbols.  A long text
+    is taken in chunks of windows; a window's lowest gram doesn't depend on them, so a run that they cut is two runs."""
+
+    def __init__(self, texts: list, least: int = LEAST, gram: int = GRAM):
+        symbols = [np.frombuffer(t, np.uint8) if isinstance(t, bytes) else t for t in texts]
+        chunks = [(i, at, s[at : at + CHUNK + least - 1]) for i, s in enumerate(symbols) for at in range(0, len(s) - least + 1, CHUNK)]
+        found, held, size = [], [], 0
+        for chunk in chunks:
+            if held and size + len(chunk[2]) > 2 * CHUNK:
+                found.append(self._find(held, least, gram))
+                held, size = [], 0
+            held.append(chunk)
+            size += len(chunk[2])
+        if held:
+            found.append(self._find(held, least, gram))
+        none = np.zeros(0, np.int64)
+        self.text, self.start, self.stop, self.hash, self.twice = (np.concatenate(c) for c in zip(*found, strict=True)) if found else (none, none, none, none.astype(np.uint64), none.astype(bool))
 
-    def __init__(self, texts: list[bytes], least: int = LEAST, gram: int = GRAM):
-        long = [i for i, t in enumerate(texts) if len(t) >= least]
-        size = np.array([len(texts[i]) for i in long], np.int64)
+    @staticmethod
+    def _find(chunks: list[tuple[int, int, np.ndarray]], least: int, gram: int) -> tuple[np.ndarray, ...]:
+        size = np.array([len(c[2]) for c in chunks], np.int64)
         begin = np.r_[0, np.cumsum(size)[:-1]].astype(np.int64)
-        self.text = self.start = self.stop = np.zeros(0, np.int64)
-        self.hash, self.twice = np.zeros(0, np.uint64), np.zeros(0, bool)
-        if not long:
-            return
-        flat = np.frombuffer(b"".join([texts[i] for i in long]), np.uint8)
+        text, offset = np.array([c[0] for c in chunks]), np.array([c[1] for c in chunks], np.int64)
         wide = least - gram + 1
-        grams = _mixed(rolling(flat, gram))
+        grams = _mixed(rolling(np.concatenate([c[2] for c in chunks]), gram))
         lowest = _sliding(grams, wide, np.minimum)
         n = len(lowest)
-        owner = np.repeat(np.arange(len(long)), size)
+        owner = np.repeat(np.arange(len(chunks)), size)
         inside = owner[:n] == owner[least - 1 : least - 1 + n]
         edge = np.flatnonzero(inside & np.r_[True, (lowest[1:] != lowest[:-1]) | (owner[1:n] != owner[: n - 1])])
-        # A run ends before the next one, or at its text's last window.
-        doc = owner[edge]
-        stop = np.minimum(np.r_[edge[1:], n] - 1, begin[doc] + size[doc] - least)
-        self.text, self.start, self.stop, self.hash = np.array(long)[doc], edge - begin[doc], stop - begin[doc], lowest[edge]
+        # A run ends before the next one, or at its chunk's last window.
+        part = owner[edge]
+        stop = np.minimum(np.r_[edge[1:], n] - 1, begin[part] + size[part] - least)
         # Places of lowest grams: those that reach the highest of the lowest grams of the windows around them.
         held = np.where(inside, lowest, np.uint64(0))
         around = _sliding(np.r_[np.zeros(wide - 1, np.uint64), held, np.zeros(wide - 1, np.uint64)], wide, np.maximum)
@@ -108,7 +180,10 @@ class Runs:
         seen = np.stack([owner[place].astype(np.uint64), grams[place]], axis=1)
         kinds, count = np.unique(seen, axis=0, return_counts=True) if len(seen) else (seen, np.zeros(0, np.int64))
         again = kinds[count > 1]
-        self.twice = np.isin(self.hash, again[:, 1]) if len(again) else np.zeros(len(edge), bool)
+        hashes = lowest[edge]
+        twice = np.isin(hashes, again[:, 1]) if len(again) else np.zeros(len(edge), bool)
+        shift = offset[part] - begin[part]
+        return text[part], edge + shift, stop + shift, hashes, twice
 
 
 def shared_prefix(a: bytes, b: bytes) -> int:
@@ -126,49 +201,53 @@ def shared_prefix(a: bytes, b: bytes) -> int:
     return low
 
 
-def repeat_intervals(lcp: list[int], left: list[int], least: int) -> Iterator[tuple[int, int, int, list[int]]]:
+def repeat_intervals(lcp: list[int], left: list[int], least: int, whose: list[int] | None = None) -> Iterator[tuple[int, int, int, list[int]]]:
     """(length, first, last, fresh) of each maximal repeat of a suffix array, longer ones before those they lie in.
 
     lcp[i] is the prefix that suffixes i and i + 1 share.  left[i] is the byte before suffix i, negative where there is
     none.  fresh lists the suffixes of the repeat that no longer one has.  The stack holds the open intervals: length, first
-    suffix, the byte before all of its suffixes so far (MIXED once they differ), and those that are fresh."""
+    suffix, the byte before all of its suffixes so far (MIXED once they differ), and those that are fresh.
+
+    With whose, the document of each suffix, only repeats that stand in two documents are told."""
     stack: list[tuple[int, int, list[int], list[int]]] = []
     for i, length in enumerate([*lcp, 0]):
         first, byte, loose = i, left[i] if left[i] >= 0 else MIXED, [i]
+        doc = MIXED if whose is None else whose[i]
         while stack and stack[-1][0] > length:
             size, first, seen, fresh = stack.pop()
-            byte = byte if seen[0] == byte else MIXED
+            byte, doc = byte if seen[0] == byte else MIXED, doc if seen[1] == doc else MIXED
             if len(fresh) < len(loose):
                 fresh, loose = loose, fresh
             fresh += loose
             loose = fresh
-            if byte == MIXED:
+            if byte == doc == MIXED:
                 yield size, first, i, fresh
                 loose = []
         if stack and stack[-1][0] == length:
-            if stack[-1][2][0] != byte:
-                stack[-1][2][0] = MIXED
+            seen = stack[-1][2]
+            seen[:] = seen[0] if seen[0] == byte else MIXED, seen[1] if seen[1] == doc else MIXED
             stack[-1][3].extend(loose)
         elif length >= least:
-            stack.append((length, first, [byte], loose))
+            stack.append((length, first, [byte, doc], loose))
 
 
 class SuffixGroups:
-    """Enhanced suffix arrays of those suffixes of some stretches whose first ``least`` bytes occur again, one array for each
-    such beginning; but only where they can't all be extended to the left alike."""
+    """Enhanced suffix arrays of those suffixes of some stretches whose first ``least`` symbols occur again, one array for each
+    such beginning; but only where they can't all be extended to the left alike.  A symbol has ``unit`` bytes; places and
+    lengths count symbols."""
 
     #: Beginnings with so many suffixes are sorted by comparing slices in place, others by copies of the suffixes.
     COPIED_BYTES = 16 << 20
 
-    def __init__(self, texts: list[bytes], least: int):
-        self.texts, self.least = texts, least
-        size = np.array([len(t) for t in texts], np.int64)
+    def __init__(self, texts: list[bytes], least: int, unit: int = 1):
+        self.texts, self.least, self.unit = texts, least, unit
+        size = np.array([len(t) // unit for t in texts], np.int64)
         self.begin = np.r_[0, np.cumsum(size)[:-1]].astype(np.int64)
-        self.flat = np.frombuffer(b"".join(texts), np.uint8)
+        self.flat = np.frombuffer(b"".join(texts), np.uint8 if unit == 1 else np.uint64)
         self.owner = np.repeat(np.arange(len(texts)), size)
 
     def arrays(self) -> Iterator[tuple[list[tuple[int, int]], list[int], list[int]]]:
-        """(suffixes in order as (text, place), shared prefixes, bytes before)."""
+        """(suffixes in order as (text, place), shared prefixes, symbols before)."""
         hashes, least, owner = rolling(self.flat, self.least), self.least, self.owner
         n = len(hashes)
         place = np.flatnonzero(owner[:n] == owner[least - 1 : least - 1 + n]) if n else np.zeros(0, np.int64)
@@ -179,7 +258,8 @@ class SuffixGroups:
         place, key = place[order], key[order]
         first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
         count = np.diff(np.r_[first, len(key)])
-        before = np.where(place == self.begin[owner[place]], MIXED, self.flat[np.maximum(place - 1, 0)].astype(np.int64))
+        symbol = self.flat[np.maximum(place - 1, 0)]
+        before = np.where(place == self.begin[owner[place]], MIXED, (symbol if self.unit == 1 else symbol >> np.uint64(1)).astype(np.int64))
         low, high = np.minimum.reduceat(before, first), np.maximum.reduceat(before, first)
         told = (count > 1) & ((low != high) | (low < 0))
         for a, m in zip(first[told].tolist(), count[told].tolist(), strict=True):
@@ -187,14 +267,14 @@ class SuffixGroups:
             where = list(zip(whose.tolist(), (place[a : a + m] - self.begin[whose]).tolist(), strict=True))
             left = before[a : a + m].tolist()
             rank = self._sorted(where)
-            lcp = [shared_prefix(self._suffix(where[x]), self._suffix(where[y])) for x, y in zip(rank, rank[1:], strict=False)]
+            lcp = [shared_prefix(self._suffix(where[x]), self._suffix(where[y])) // self.unit for x, y in zip(rank, rank[1:], strict=False)]
             yield [where[x] for x in rank], lcp, [left[x] for x in rank]
 
     def _suffix(self, at: tuple[int, int]) -> bytes:
-        return self.texts[at[0]][at[1] :]
+        return self.texts[at[0]][at[1] * self.unit :]
 
     def _sorted(self, where: list[tuple[int, int]]) -> list[int]:
-        if sum(len(self.texts[t]) - p for t, p in where) <= self.COPIED_BYTES:
+        if sum(len(self.texts[t]) - p * self.unit for t, p in where) <= self.COPIED_BYTES:
             suffixes = [self._suffix(at) for at in where]
             return sorted(range(len(where)), key=suffixes.__getitem__)
         from functools import cmp_to_key
@@ -211,11 +291,12 @@ def maximal_repeats(texts: list[bytes], least: int) -> list[tuple[int, list[tupl
     return [(n, suffixes[first : last + 1]) for suffixes, lcp, left in SuffixGroups(texts, least).arrays() for n, first, last, _ in repeat_intervals(lcp, left, least)]
 
 
-def covered(texts: list[bytes], least: int) -> dict[int, list[tuple[int, int]]]:
-    """Of each text, the merged (start, end) of all occurrences of maximal repeats; a suffix counts with its longest."""
+def covered(texts: list[bytes], least: int, unit: int = 1, docs: list[int] | None = None) -> dict[int, list[tuple[int, int]]]:
+    """Of each text, the merged (start, end) of all occurrences of maximal repeats; a suffix counts with its longest.  With
+    docs, the document of each text, only repeats that stand in two documents."""
     spans: dict[int, list[tuple[int, int]]] = {}
-    for suffixes, lcp, left in SuffixGroups(texts, least).arrays():
-        for length, _, _, fresh in repeat_intervals(lcp, left, least):
+    for suffixes, lcp, left in SuffixGroups(texts, least, unit).arrays():
+        for length, _, _, fresh in repeat_intervals(lcp, left, least, None if docs is None else [docs[t] for t, _ in suffixes]):
             for x in fresh:
                 text, at = suffixes[x]
                 spans.setdefault(text, []).append((at, at + length))
@@ -233,36 +314,47 @@ def merge_spans(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def _ids(keys: list[bytes], text: np.ndarray, start: np.ndarray) -> np.ndarray:
-    own = np.array([int.from_bytes(k[:8], "little") for k in keys], np.uint64)
+def _own(keys: list[bytes]) -> np.ndarray:
+    return np.array([int.from_bytes(k[:8], "little") for k in keys], np.uint64)
+
+
+def _ids(own: np.ndarray, text: np.ndarray, start: np.ndarray) -> np.ndarray:
     with np.errstate(over="ignore"):
         return _mixed(own[text] + (start.astype(np.uint64) + np.uint64(1)) * BASE)
 
 
-def _gram_places(docs: DataFrame, least: int) -> DataFrame:
-    """(gram, place, size): each run's lowest gram, a number for where it is and its stretch's bytes; two numbers for runs that
-    hold their gram twice."""
+def _both_runs(texts: list[bytes], least: int, words: int) -> Iterator[tuple[Runs, np.ndarray, bool]]:
+    """Runs of bytes and of words, the grams with their mark, and whether they are of words."""
+    for runs, mark in ((Runs(texts, least, min(GRAM, least)), 0), (Runs(word_symbols(texts), words, min(WORD_GRAM, words)), 1)):
+        yield runs, (runs.hash & ~np.uint64(1)) | np.uint64(mark), bool(mark)
+
+
+def _gram_places(docs: DataFrame, least: int, words: int) -> DataFrame:
+    """(gram, place, size): each run's lowest gram, a number for where it is and its stretch's bytes; two numbers for runs of
+    bytes that hold their gram twice.  Runs of words in one text have the same place."""
 
     def kernel():
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
-            runs = Runs(part.column("text").to_pylist(), least)
-            place = _ids(part.column("text_key").to_pylist(), runs.text, runs.start)
-            again = np.flatnonzero(runs.twice)
-            size = runs.stop - runs.start + least
-            columns = [np.r_[runs.hash, runs.hash[again]].view(np.int64), np.r_[place, ~place[again]].view(np.int64), np.r_[size, np.zeros(len(again), np.int64)]]
-            return pa.RecordBatch.from_arrays([pa.array(c) for c in columns], ["gram", "place", "size"])
+            own, columns = _own(part.column("text_key").to_pylist()), []
+            for runs, gram, of_words in _both_runs(part.column("text").to_pylist(), least, words):
+                place = own[runs.text] if of_words else _ids(own, runs.text, runs.start)
+                again = np.flatnonzero(runs.twice) if not of_words else np.zeros(0, np.int64)
+                size = (runs.stop - runs.start + (words if of_words else least)) * (WORD if of_words else 1)
+                columns.append((np.r_[gram, gram[again]].view(np.int64), np.r_[place, ~place[again]].view(np.int64), np.r_[size, np.zeros(len(again), np.int64)]))
+            return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*columns, strict=True)], ["gram", "place", "size"])
 
         return each
 
     return arrow_map(docs, "text", kernel, "gram long, place long, size long", SLICE)
 
 
-def _run_rows(texts: DataFrame, least: int) -> DataFrame:
+def _run_rows(texts: DataFrame, least: int, words: int) -> DataFrame:
     def kernel():
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
-            runs = Runs(part.column("text").to_pylist(), least)
-            keys = part.column("text_key").take(pa.array(runs.text))
-            return pa.RecordBatch.from_arrays([pa.array(runs.hash.view(np.int64)), keys, pa.array(runs.start.astype(np.int32)), pa.array(runs.stop.astype(np.int32))], ["gram", "text_key", "start", "stop"])
+            found = [(gram, runs.text, runs.start, runs.stop) for runs, gram, _ in _both_runs(part.column("text").to_pylist(), least, words)]
+            gram, text, start, stop = (np.concatenate(c) for c in zip(*found, strict=True))
+            keys = part.column("text_key").take(pa.array(text))
+            return pa.RecordBatch.from_arrays([pa.array(gram.view(np.int64)), keys, pa.array(start.astype(np.int32)), pa.array(stop.astype(np.int32))], ["gram", "text_key", "start", "stop"])
 
         return each
 
@@ -272,17 +364,20 @@ def _run_rows(texts: DataFrame, least: int) -> DataFrame:
 STRETCH = "gram long, text_key binary, start int, stretch binary"
 
 
-def _stretches(texts: DataFrame, least: int) -> DataFrame:
-    """The bytes under each run listed in the column runs (gram, start, stop), at most ``least`` windows in a row: a text that
-    repeats itself all over makes one long run, whose suffixes would each be as long."""
+def _stretches(texts: DataFrame, least: int, words: int) -> DataFrame:
+    """The bytes or word hashes under each run listed in the column runs (gram, start, stop), at most ``least`` windows in a
+    row: a text that repeats itself all over makes one long run, whose suffixes would each be as long."""
 
     def kernel():
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
             rows = []
-            for key, text, runs in zip(*(part.column(c).to_pylist() for c in ("text_key", "text", "runs")), strict=True):
+            texts, lists = part.column("text").to_pylist(), part.column("runs").to_pylist()
+            told = [t if any(r["gram"] & 1 for r in runs) else b"" for t, runs in zip(texts, lists, strict=True)]
+            for key, text, hashes, runs in zip(part.column("text_key").to_pylist(), texts, word_symbols(told), lists, strict=True):
                 for r in runs:
-                    for at in range(r["start"], r["stop"] + 1, least):
-                        rows.append((r["gram"], key, at, text[at : min(at + 2 * least - 1, r["stop"] + least)]))
+                    whole, size, unit = (hashes.tobytes(), words, WORD) if r["gram"] & 1 else (text, least, 1)
+                    for at in range(r["start"], r["stop"] + 1, size):
+                        rows.append((r["gram"], key, at, whole[at * unit : min(at + 2 * size - 1, r["stop"] + size) * unit]))
             kinds = (pa.int64(), pa.binary(), pa.int32(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)], ["gram", "text_key", "start", "stretch"])
 
@@ -291,10 +386,10 @@ def _stretches(texts: DataFrame, least: int) -> DataFrame:
     return arrow_map(texts, "text", kernel, STRETCH, SLICE)
 
 
-SPANS = "text_key binary, start int, end int"
+SPANS = "text_key binary, start int, end int, of_words boolean"
 
 
-def _gathered_spans(stretches: DataFrame, least: int) -> DataFrame:
+def _gathered_spans(stretches: DataFrame, least: int, words: int) -> DataFrame:
     """Repeated spans of stretches that lie sorted by gram; whole groups are taken together until they fill a buffer."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -302,97 +397,122 @@ def _gathered_spans(stretches: DataFrame, least: int) -> DataFrame:
         size, last = 0, None
 
         def settle() -> pa.RecordBatch:
-            spans = covered([h[2] for h in held], least)
-            rows = [(held[i][0], held[i][1] + a, held[i][1] + b) for i, found in spans.items() for a, b in found]
-            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.binary(), pa.int32(), pa.int32()))], ["text_key", "start", "end"])
+            rows = []
+            for of_words in (False, True):
+                own = [h for h in held if (h[0] & 1) == of_words]
+                if own:
+                    name = {k: i for i, k in enumerate(dict.fromkeys(h[1] for h in own))}
+                    spans = covered([h[3] for h in own], words, WORD, [name[h[1]] for h in own]) if of_words else covered([h[3] for h in own], least)
+                    rows += [(own[i][1], own[i][2] + a, own[i][2] + b, of_words) for i, found in spans.items() for a, b in found]
+            return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.binary(), pa.int32(), pa.int32(), pa.bool_()))], ["text_key", "start", "end", "of_words"])
 
         for batch in batches:
-            for gram, *row in zip(*(batch.column(c).to_pylist() for c in ("gram", "text_key", "start", "stretch")), strict=True):
-                if gram != last and size > GATHER:
+            for row in zip(*(batch.column(c).to_pylist() for c in ("gram", "text_key", "start", "stretch")), strict=True):
+                if row[0] != last and size > GATHER:
                     yield settle()
                     held, size = [], 0
                 held.append(row)
-                size += len(row[2])
-                last = gram
+                size += len(row[3])
+                last = row[0]
         if held:
             yield settle()
 
     return stretches.mapInArrow(run, SPANS)
 
 
-def _counted_spans(stretches: DataFrame, least: int) -> DataFrame:
-    """Repeated spans of stretches of hot grams: each window's digest, the least and greatest place of each, and back."""
+def _counted_spans(stretches: DataFrame, least: int, words: int) -> DataFrame:
+    """Repeated spans of stretches of hot grams: each window's digest, the least and greatest place of each (of words: text),
+    and back.  Windows of a passage that very many texts have are dealt over many tasks on their way back."""
 
     def kernel():
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
-            raw = part.column("stretch").to_pylist()
-            size = np.array([len(s) for s in raw], np.int64)
-            flat = np.frombuffer(b"".join(raw), np.uint8)
-            owner = np.repeat(np.arange(len(raw)), size)
-            n = max(0, len(flat) - least + 1)
-            at = np.flatnonzero(owner[:n] == owner[least - 1 : least - 1 + n])
-            whose = owner[at]
-            start = at - np.r_[0, np.cumsum(size)[:-1]][whose] + part.column("start").to_numpy()[whose]
-            one, two = (rolling(flat, least, b)[at].view(np.int64) for b in (BASE, BASE2))
-            place = _ids(part.column("text_key").to_pylist(), whose, start).view(np.int64)
-            return pa.RecordBatch.from_arrays([pa.array(one), pa.array(two), pa.array(place), part.column("text_key").take(pa.array(whose)), pa.array(start.astype(np.int32))], ["one", "two", "place", "text_key", "start"])
+            grams, raw, columns = part.column("gram").to_numpy(), part.column("stretch").to_pylist(), []
+            own, begin = _own(part.column("text_key").to_pylist()), part.column("start").to_numpy()
+            for of_words, wide, unit in ((False, least, 1), (True, words, WORD)):
+                mine = np.flatnonzero((grams & 1) == of_words)
+                size = np.array([len(raw[i]) // unit for i in mine], np.int64)
+                flat = np.frombuffer(b"".join([raw[i] for i in mine]), np.uint8 if unit == 1 else np.uint64)
+                owner = np.repeat(np.arange(len(mine)), size)
+                n = max(0, len(flat) - wide + 1)
+                at = np.flatnonzero(owner[:n] == owner[wide - 1 : wide - 1 + n])
+                whose = owner[at]
+                row = mine[whose]
+                start = at - np.r_[0, np.cumsum(size)[:-1]].astype(np.int64)[whose] + begin[row]
+                one, two = (rolling(flat, wide, b)[at].view(np.int64) for b in (BASE, BASE2))
+                place = (own[row] if of_words else _ids(own, row, start)).view(np.int64)
+                columns.append((one & ~1 | of_words, two, place, row, start.astype(np.int32), np.full(len(at), of_words)))
+            one, two, place, row, start, of_words = (np.concatenate(c) for c in zip(*columns, strict=True))
+            return pa.RecordBatch.from_arrays([pa.array(one), pa.array(two), pa.array(place), part.column("text_key").take(pa.array(row)), pa.array(start), pa.array(of_words)], ["one", "two", "place", "text_key", "start", "of_words"])
 
         return each
 
-    windows = arrow_map(stretches, "stretch", kernel, "one long, two long, place long, text_key binary, start int", 1 << 17)
-    again = windows.groupBy("one", "two").agg(F.min("place").alias("a"), F.max("place").alias("b")).filter("a <> b").select("one", "two")
-    return windows.join(again, ["one", "two"]).select("text_key", "start", (F.col("start") + least).cast("int").alias("end"))
+    windows = arrow_map(saved(stretches), "stretch", kernel, "one long, two long, place long, text_key binary, start int, of_words boolean", 1 << 17)
+    again = saved(windows.groupBy("one", "two").agg(F.min("place").alias("a"), F.max("place").alias("b"), F.count(F.lit(1)).alias("n")).filter("a <> b").select("one", "two", "n"))
+    rows = again.agg(F.sum("n")).first()[0] or 0
+    met = unique_join(windows, again, ["one", "two"], "n", rows, ["place", "start"])
+    return met.select("text_key", "start", (F.col("start") + F.when(F.col("of_words"), words).otherwise(least)).cast("int").alias("end"), "of_words")
 
 
-def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = LEAST) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, text_key) of every row, and (text_key, text, spans) of every different text: its bytes, and the merged
-    (start, end) of all strings of ``least`` bytes that start anywhere else too, in the same text or another.
+def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = LEAST, words: int = WORDS) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, text_key) of every row, and (text_key, text, copies, spans) of every different text: its bytes, its rows, and
+    the (start, end, of_words) of all strings of ``least`` bytes that start anywhere else too, in the same text or another,
+    and of all passages of ``words`` words that another document has too (these places count words).
 
-    A null text counts as empty; texts shorter than ``least`` have no spans; a text that occurs more than once is covered
-    whole; rows with equal or null ids stay apart; other columns are ignored; empty tables give empty results."""
+    A null text counts as empty; shorter texts have no spans; a text that occurs more than once is covered whole by its own
+    bytes; rows with equal or null ids stay apart; other columns are ignored; empty tables give empty results."""
     text = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.unhex(F.md5(text)).alias("text_key"), text.alias("text"))
-    grams = _gram_places(rows.select("text_key", "text"), least).groupBy("gram").agg(F.min("place").alias("a"), F.max("place").alias("b"), F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
+    grams = _gram_places(rows.select("text_key", "text"), least, words).groupBy("gram").agg(F.min("place").alias("a"), F.max("place").alias("b"), F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
     repeated = saved(grams.filter("a <> b").select("gram", ((F.col("n") > HOT_STRETCHES) | (F.col("bytes") > HOT_BYTES)).alias("hot")))
     some_hot = repeated.filter("hot").limit(1).count() > 0
     texts = rows.groupBy("text_key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies"))
     # All uses of texts take all its columns: then its shuffle is done once and read again.
-    listed = _run_rows(texts, least).join(repeated, "gram")
+    listed = _run_rows(texts, least, words).join(repeated, "gram")
 
     def stretches(runs: DataFrame) -> DataFrame:
         by_text = runs.groupBy("text_key").agg(F.collect_list(F.struct("gram", "start", "stop")).alias("runs"))
-        return _stretches(texts.join(by_text, "text_key"), least)
+        return _stretches(texts.join(by_text, "text_key"), least, words)
 
-    spans = _gathered_spans(stretches(listed.filter("not hot")).repartition("gram").sortWithinPartitions("gram"), least)
+    spans = _gathered_spans(stretches(listed.filter("not hot")).repartition("gram").sortWithinPartitions("gram"), least, words)
     if some_hot:
-        spans = spans.unionByName(_counted_spans(stretches(listed.filter("hot")), least))
-    by_text = spans.groupBy("text_key").agg(F.collect_list(F.struct("start", "end")).alias("spans"))
-    whole = (F.col("copies") > 1) & (F.length("text") >= least)
-    everything = F.array(F.struct(F.lit(0).alias("start"), F.length("text").alias("end")))
-    return rows.select("doc_id", "text_key"), texts.join(by_text, "text_key", "left").select("text_key", "text", F.when(whole, everything).otherwise(F.coalesce("spans", F.array().cast("array<struct<start:int,end:int>>"))).alias("spans"))
+        spans = spans.unionByName(_counted_spans(stretches(listed.filter("hot")), least, words))
+    by_text = spans.groupBy("text_key").agg(F.collect_list(F.struct("start", "end", "of_words")).alias("spans"))
+    none = F.array().cast("array<struct<start:int,end:int,of_words:boolean>>")
+    return rows.select("doc_id", "text_key"), texts.join(by_text, "text_key", "left").select("text_key", "text", "copies", F.coalesce("spans", none).alias("spans"))
 
 
-def cut_spans(texts: DataFrame) -> DataFrame:
-    """(text_key, n_bytes, spans, kept) of rows (text_key, text, spans): merged spans and the bytes outside them."""
+def cut_spans(texts: DataFrame, least: int = LEAST, words: int = WORDS) -> DataFrame:
+    """(text_key, n_bytes, spans, kept, n_passages, passage_words) of rows (text_key, text, copies, spans): merged spans of
+    repeated bytes, the bytes outside them, and the merged passages that another document has and their words.  Of a text
+    with copies everything is repeated that is long enough."""
 
     def kernel():
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
-            merged, kept = [], []
-            for text, spans in zip(part.column("text").to_pylist(), part.column("spans").to_pylist(), strict=True):
-                found = merge_spans([(s["start"], s["end"]) for s in spans])
+            merged, kept, passages, in_passages = [], [], [], []
+            for text, copies, spans in zip(*(part.column(c).to_pylist() for c in ("text", "copies", "spans")), strict=True):
+                found = merge_spans([(s["start"], s["end"]) for s in spans if not s["of_words"]])
+                told = merge_spans([(s["start"], s["end"]) for s in spans if s["of_words"]])
+                if copies > 1:
+                    found = [(0, len(text))] if len(text) >= least else []
+                    n = len(text.split())
+                    told = [(0, n)] if n >= words else []
                 merged.append([{"start": a, "end": b} for a, b in found])
                 kept.append(b"".join(text[a:b] for a, b in zip([0, *(b for _, b in found)], [*(a for a, _ in found), len(text)], strict=True)) if found else text)
+                passages.append(len(told))
+                in_passages.append(sum(b - a for a, b in told))
             size = pa.array([len(t) for t in part.column("text").to_pylist()], pa.int64())
             kind = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
-            return pa.RecordBatch.from_arrays([part.column("text_key"), size, pa.array(merged, kind), pa.array(kept, pa.binary())], ["text_key", "n_bytes", "spans", "kept"])
+            return pa.RecordBatch.from_arrays([part.column("text_key"), size, pa.array(merged, kind), pa.array(kept, pa.binary()), pa.array(passages, pa.int64()), pa.array(in_passages, pa.int64())], ["text_key", "n_bytes", "spans", "kept", "n_passages", "passage_words"])
 
         return each
 
-    return arrow_map(texts, "text", kernel, "text_key binary, n_bytes long, spans array<struct<start:int,end:int>>, kept binary")
+    return arrow_map(texts, "text", kernel, "text_key binary, n_bytes long, spans array<struct<start:int,end:int>>, kept binary, n_passages long, passage_words long", SLICE)
 
 
-def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = LEAST) -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of every row; see repeated_spans for odd rows."""
-    rows, texts = repeated_spans(docs, id_col, text_col, least)
-    cut = cut_spans(texts).select("text_key", "n_bytes", (F.col("n_bytes") - F.length("kept")).cast("long").alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", least: int = LEAST, words: int = WORDS) -> DataFrame:
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256, n_passages, passage_words) of every row; see repeated_spans for odd
+    rows.  The last two tell of passages of at least ``words`` words that another document has too, removed or not: a
+    passage of that many short words may have fewer than ``least`` bytes."""
+    rows, texts = repeated_spans(docs, id_col, text_col, least, words)
+    cut = cut_spans(texts, least, words).select("text_key", "n_bytes", (F.col("n_bytes") - F.length("kept")).cast("long").alias("n_removed"), F.size("spans").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"), "n_passages", "passage_words")
     return rows.join(cut, "text_key").drop("text_key")

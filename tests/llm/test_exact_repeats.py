@@ -20,6 +20,20 @@ def brute(texts, k):
     return out
 
 
+def brute_passages(texts, k):
+    """(merged passages of k words that another document has too, their words) of each text."""
+    split = [t.split() for t in texts]
+    where = defaultdict(set)
+    for d, w in enumerate(split):
+        for i in range(len(w) - k + 1):
+            where[tuple(w[i : i + k])].add(d)
+    out = []
+    for w in split:
+        spans = er.merge_spans([(i, i + k) for i in range(len(w) - k + 1) if len(where[tuple(w[i : i + k])]) > 1])
+        out.append((len(spans), sum(b - a for a, b in spans)))
+    return out
+
+
 def corpus(seed, n=60):
     rng = random.Random(seed)
     passage = ["".join(rng.choice("abcdé ") for _ in range(rng.choice([90, 150, 400, 700]))) for _ in range(6)]
@@ -33,15 +47,57 @@ def corpus(seed, n=60):
     return [*texts, texts[0], texts[1], "", None, None, "a" * 1500, "xyz" * 400, "q" * 99, "one" + "ab" * 300 + "two", "x" * 399, "y" * 400, "z" * 401, passage[0] * 3]
 
 
-@pytest.mark.parametrize(("least", "hot"), [(100, 2000), (100, 1), (400, 2000), (400, 2)])
-def test_equals_brute_force(spark, monkeypatch, least, hot):
+@pytest.mark.parametrize(("least", "hot", "words", "chunk"), [(100, 2000, 12, 1 << 20), (100, 1, 12, 150), (400, 2000, 51, 1 << 20), (400, 2, 51, 1000)])
+def test_equals_brute_force(spark, monkeypatch, least, hot, words, chunk):
     monkeypatch.setattr(er, "HOT_STRETCHES", hot)
+    monkeypatch.setattr(er, "CHUNK", chunk)
     texts = corpus(least)
     docs = spark.createDataFrame([(i % 50 or None, t, 1) for i, t in enumerate(texts)], "doc_id long, text string, spans int").repartition(3)
-    got = er.remove_repeats(docs, least=least).collect()
-    want = brute([(t or "").encode() for t in texts], least)
-    assert sorted((str(i % 50 or None), *w) for i, w in enumerate(want)) == sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in got)
+    got = er.remove_repeats(docs, least=least, words=words).collect()
+    raw = [(t or "").encode() for t in texts]
+    want = [(*a, *b) for a, b in zip(brute(raw, least), brute_passages(raw, words), strict=True)]
+    assert sorted((str(i % 50 or None), *w) for i, w in enumerate(want)) == sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256, r.n_passages, r.passage_words) for r in got)
     assert any(w[1] for w in want) and any(not w[1] for w in want)
+    assert any(w[4] for w in want) and any(not w[4] for w in want)
+
+
+def test_hot_windows_are_dealt_out(spark, monkeypatch):
+    from pathplan.functions import joins
+
+    monkeypatch.setattr(er, "HOT_STRETCHES", 3)
+    monkeypatch.setattr(joins, "LEAST_HUB", 5)
+    monkeypatch.setattr(joins, "MOST_HUBS", 100)
+    rng = random.Random(5)
+    common = "".join(rng.choice("abcd ") for _ in range(300))
+    texts = ["".join(rng.choice("abcd ") for _ in range(rng.randint(0, 300))) + common[rng.randint(0, 40) :] for _ in range(60)]
+    raw = [t.encode() for t in texts]
+    got = er.remove_repeats(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), least=100, words=12).orderBy("doc_id").collect()
+    want = [(*a, *b) for a, b in zip(brute(raw, 100), brute_passages(raw, 12), strict=True)]
+    assert [(r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256, r.n_passages, r.passage_words) for r in got] == want
+    assert min(w[1] for w in want) >= 260
+
+
+def test_very_long_text(spark):
+    rng = random.Random(6)
+    word = ["".join(rng.choice("abcdefgh") for _ in range(rng.randint(1, 9))) for _ in range(5000)]
+    long = " ".join(rng.choice(word) for _ in range(600_000))
+    texts = [long, long[1_500_000:1_500_900], "x" * 1_300_000]
+    got = {r.doc_id: r for r in er.remove_repeats(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")).collect()}
+    assert [(got[i].n_removed, got[i].n_spans) for i in range(3)] == [(900, 1), (900, 1), (1_300_000, 1)]
+    assert got[0].n_passages == got[1].n_passages == 1 and got[2].n_passages == 0
+
+
+def test_word_symbols_follow_split(monkeypatch):
+    rng = random.Random(8)
+    texts = [bytes(rng.choice(b"ab \n\t\xc3\xa9") for _ in range(rng.randint(0, 300))) for _ in range(40)]
+    whole = er.word_symbols(texts)
+    name = {}
+    for t, s in zip(texts, whole, strict=True):
+        assert len(s) == len(t.split())
+        assert all(name.setdefault(w, h) == h for w, h in zip(t.split(), s.tolist(), strict=True))
+    assert len(set(name.values())) == len(name)
+    monkeypatch.setattr(er, "CHUNK", 20)
+    assert all((a == b).all() for a, b in zip(whole, er.word_symbols(texts), strict=True))
 
 
 def test_empty(spark):
