@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.joins import unique_join
-from ..storage import saved
+from ..storage import release, saved
 from .common import arrow_map
 
 LEAST = 400
@@ -420,9 +420,10 @@ def _gathered_spans(stretches: DataFrame, least: int, words: int) -> DataFrame:
     return stretches.mapInArrow(run, SPANS)
 
 
-def _counted_spans(stretches: DataFrame, least: int, words: int) -> DataFrame:
+def _counted_spans(stretches: DataFrame, rows: int, least: int, words: int) -> DataFrame:
     """Repeated spans of stretches of hot grams: each window's digest, the least and greatest place of each (of words: text),
-    and back.  Windows of a passage that very many texts have are dealt over many tasks on their way back."""
+    and back.  Windows of a passage that very many texts have are dealt over many tasks on their way back.  There are
+    ``rows`` windows at most."""
 
     def kernel():
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
@@ -446,9 +447,8 @@ def _counted_spans(stretches: DataFrame, least: int, words: int) -> DataFrame:
 
         return each
 
-    windows = arrow_map(saved(stretches), "stretch", kernel, "one long, two long, place long, text_key binary, start int, of_words boolean", 1 << 17)
-    again = saved(windows.groupBy("one", "two").agg(F.min("place").alias("a"), F.max("place").alias("b"), F.count(F.lit(1)).alias("n")).filter("a <> b").select("one", "two", "n"))
-    rows = again.agg(F.sum("n")).first()[0] or 0
+    windows = arrow_map(stretches, "stretch", kernel, "one long, two long, place long, text_key binary, start int, of_words boolean", 1 << 17)
+    again = windows.groupBy("one", "two").agg(F.min("place").alias("a"), F.max("place").alias("b"), F.count(F.lit(1)).alias("n")).filter("a <> b").select("one", "two", "n")
     met = unique_join(windows, again, ["one", "two"], "n", rows, ["place", "start"])
     return met.select("text_key", "start", (F.col("start") + F.when(F.col("of_words"), words).otherwise(least)).cast("int").alias("end"), "of_words")
 
@@ -463,19 +463,21 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     text = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.unhex(F.md5(text)).alias("text_key"), text.alias("text"))
     grams = _gram_places(rows.select("text_key", "text"), least, words).groupBy("gram").agg(F.min("place").alias("a"), F.max("place").alias("b"), F.count(F.lit(1)).alias("n"), F.sum("size").alias("bytes"))
-    repeated = saved(grams.filter("a <> b").select("gram", ((F.col("n") > HOT_STRETCHES) | (F.col("bytes") > HOT_BYTES)).alias("hot")))
-    some_hot = repeated.filter("hot").limit(1).count() > 0
+    repeated = saved(grams.filter("a <> b").select("gram", "bytes", ((F.col("n") > HOT_STRETCHES) | (F.col("bytes") > HOT_BYTES)).alias("hot")))
+    release(docs.sparkSession)
+    hot_bytes = repeated.filter("hot").agg(F.sum("bytes")).first()[0]
     texts = rows.groupBy("text_key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies"))
     # All uses of texts take all its columns: then its shuffle is done once and read again.
-    listed = _run_rows(texts, least, words).join(repeated, "gram")
+    listed = _run_rows(texts, least, words).join(repeated.select("gram", "hot"), "gram")
 
     def stretches(runs: DataFrame) -> DataFrame:
         by_text = runs.groupBy("text_key").agg(F.collect_list(F.struct("gram", "start", "stop")).alias("runs"))
         return _stretches(texts.join(by_text, "text_key"), least, words)
 
     spans = _gathered_spans(stretches(listed.filter("not hot")).repartition("gram").sortWithinPartitions("gram"), least, words)
-    if some_hot:
-        spans = spans.unionByName(_counted_spans(stretches(listed.filter("hot")), least, words))
+    if hot_bytes:
+        # One exchange, which all uses of the windows read.
+        spans = spans.unionByName(_counted_spans(stretches(listed.filter("hot")).repartition("text_key", "start"), hot_bytes, least, words))
     by_text = spans.groupBy("text_key").agg(F.collect_list(F.struct("start", "end", "of_words")).alias("spans"))
     none = F.array().cast("array<struct<start:int,end:int,of_words:boolean>>")
     return rows.select("doc_id", "text_key"), texts.join(by_text, "text_key", "left").select("text_key", "text", "copies", F.coalesce("spans", none).alias("spans"))
