@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import gc
 import tempfile
+import time
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -28,9 +29,11 @@ def saved(df: DataFrame) -> DataFrame:
 
 def release(spark: SparkSession) -> None:
     """Lets Spark remove the shuffle files of plans that nothing refers to any more; it learns of them when the driver's
-    garbage is collected, which may be long after a large job."""
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()
+    garbage is collected, which may be long after a large job.  Python's references to the plans go first."""
+    for _ in range(2):
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()
+        time.sleep(1)
 
 
 def scratch_path(spark: SparkSession, name: str) -> str:
