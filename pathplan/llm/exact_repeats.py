@@ -365,19 +365,19 @@ STRETCH = "gram long, text_key binary, start int, stretch binary"
 
 
 def _stretches(texts: DataFrame, least: int, words: int) -> DataFrame:
-    """The bytes or word hashes under each run listed in the column runs (gram, start, stop), at most ``least`` windows in a
+    """The bytes or words (joined by spaces) under each run listed in the column runs (gram, start, stop), at most ``least`` windows in a
     row: a text that repeats itself all over makes one long run, whose suffixes would each be as long."""
 
     def kernel():
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
             rows = []
-            texts, lists = part.column("text").to_pylist(), part.column("runs").to_pylist()
-            told = [t if any(r["gram"] & 1 for r in runs) else b"" for t, runs in zip(texts, lists, strict=True)]
-            for key, text, hashes, runs in zip(part.column("text_key").to_pylist(), texts, word_symbols(told), lists, strict=True):
+            for key, text, runs in zip(*(part.column(c).to_pylist() for c in ("text_key", "text", "runs")), strict=True):
+                split = text.split() if any(r["gram"] & 1 for r in runs) else []
                 for r in runs:
-                    whole, size, unit = (hashes.tobytes(), words, WORD) if r["gram"] & 1 else (text, least, 1)
+                    size = words if r["gram"] & 1 else least
                     for at in range(r["start"], r["stop"] + 1, size):
-                        rows.append((r["gram"], key, at, whole[at * unit : min(at + 2 * size - 1, r["stop"] + size) * unit]))
+                        end = min(at + 2 * size - 1, r["stop"] + size)
+                        rows.append((r["gram"], key, at, b" ".join(split[at:end]) if r["gram"] & 1 else text[at:end]))
             kinds = (pa.int64(), pa.binary(), pa.int32(), pa.binary())
             return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate(kinds)], ["gram", "text_key", "start", "stretch"])
 
@@ -402,7 +402,8 @@ def _gathered_spans(stretches: DataFrame, least: int, words: int) -> DataFrame:
                 own = [h for h in held if (h[0] & 1) == of_words]
                 if own:
                     name = {k: i for i, k in enumerate(dict.fromkeys(h[1] for h in own))}
-                    spans = covered([h[3] for h in own], words, WORD, [name[h[1]] for h in own]) if of_words else covered([h[3] for h in own], least)
+                    told = [h[3] for h in own]
+                    spans = covered([w.tobytes() for w in word_symbols(told)], words, WORD, [name[h[1]] for h in own]) if of_words else covered(told, least)
                     rows += [(own[i][1], own[i][2] + a, own[i][2] + b, of_words) for i, found in spans.items() for a, b in found]
             return pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for i, t in enumerate((pa.binary(), pa.int32(), pa.int32(), pa.bool_()))], ["text_key", "start", "end", "of_words"])
 
@@ -429,10 +430,12 @@ def _counted_spans(stretches: DataFrame, rows: int, least: int, words: int) -> D
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
             grams, raw, columns = part.column("gram").to_numpy(), part.column("stretch").to_pylist(), []
             own, begin = _own(part.column("text_key").to_pylist()), part.column("start").to_numpy()
-            for of_words, wide, unit in ((False, least, 1), (True, words, WORD)):
+            for of_words, wide in ((False, least), (True, words)):
                 mine = np.flatnonzero((grams & 1) == of_words)
-                size = np.array([len(raw[i]) // unit for i in mine], np.int64)
-                flat = np.frombuffer(b"".join([raw[i] for i in mine]), np.uint8 if unit == 1 else np.uint64)
+                told = [raw[i] for i in mine]
+                symbols = word_symbols(told) if of_words else [np.frombuffer(t, np.uint8) for t in told]
+                size = np.array([len(x) for x in symbols], np.int64)
+                flat = np.concatenate(symbols) if symbols else np.zeros(0, np.uint64)
                 owner = np.repeat(np.arange(len(mine)), size)
                 n = max(0, len(flat) - wide + 1)
                 at = np.flatnonzero(owner[:n] == owner[wide - 1 : wide - 1 + n])
