@@ -470,7 +470,7 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     release(docs.sparkSession)
     hot_bytes = repeated.filter("hot").agg(F.sum("bytes")).first()[0]
     texts = rows.groupBy("text_key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies"))
-    # All uses of texts take all its columns: then its shuffle is done once and read again.
+    # Uses of texts in one job take all its columns: then its shuffle is done once and read again.
     listed = _run_rows(texts, least, words).join(repeated.select("gram", "hot"), "gram")
 
     def stretches(runs: DataFrame) -> DataFrame:
@@ -481,7 +481,10 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     if hot_bytes:
         # One exchange, which all uses of the windows read.
         spans = spans.unionByName(_counted_spans(stretches(listed.filter("hot")).repartition("text_key", "start"), hot_bytes, least, words))
-    by_text = spans.groupBy("text_key").agg(F.collect_list(F.struct("start", "end", "of_words")).alias("spans"))
+    # Spans are small; once they are saved, the shuffles of runs and stretches can go before texts move again.
+    by_text = saved(spans.groupBy("text_key").agg(F.collect_list(F.struct("start", "end", "of_words")).alias("spans")))
+    del listed, spans
+    release(docs.sparkSession)
     none = F.array().cast("array<struct<start:int,end:int,of_words:boolean>>")
     return rows.select("doc_id", "text_key"), texts.join(by_text, "text_key", "left").select("text_key", "text", "copies", F.coalesce("spans", none).alias("spans"))
 
