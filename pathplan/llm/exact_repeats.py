@@ -469,8 +469,9 @@ def repeated_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     repeated = saved(grams.filter("a <> b").select("gram", "bytes", ((F.col("n") > HOT_STRETCHES) | (F.col("bytes") > HOT_BYTES)).alias("hot")))
     release(docs.sparkSession)
     hot_bytes = repeated.filter("hot").agg(F.sum("bytes")).first()[0]
-    texts = rows.groupBy("text_key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies"))
-    # All uses of texts take all its columns: then its shuffle is done once and read again.
+    # All uses of texts take all its columns, and the filter that inner joins would add: then its shuffle is done once and
+    # read again.
+    texts = rows.filter("text_key is not null").groupBy("text_key").agg(F.first("text").alias("text"), F.count(F.lit(1)).alias("copies"))
     listed = _run_rows(texts, least, words).join(repeated.select("gram", "hot"), "gram")
 
     def stretches(runs: DataFrame) -> DataFrame:
