@@ -23,8 +23,12 @@ def shared_folder(spark: SparkSession) -> str:
 
 def saved(df: DataFrame) -> DataFrame:
     """The same rows, read from a reliable checkpoint: later plans don't compute them again, and lost executors lose none."""
-    shared_folder(df.sparkSession)
-    return df.checkpoint()
+    spark = df.sparkSession
+    shared_folder(spark)
+    kept = df.checkpoint()._jdf
+    # A checkpoint's plan inherits the constraints of the plan it was made by.  Over the rounds of an iterative search they
+    # multiply until planning takes longer than the work, so the rows are scanned without them.
+    return DataFrame(spark._jsparkSession.internalCreateDataFrame(kept.queryExecution().toRdd(), kept.schema(), False), spark)
 
 
 def release(spark: SparkSession) -> None:
