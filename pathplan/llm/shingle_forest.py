@@ -1,17 +1,24 @@
-"""Near duplicates by Jaccard similarity of word shingles: bands of minima find candidates, exact counts decide.
+"""Near duplicates by Jaccard similarity of word shingles: a MinHash forest finds candidates, exact counts decide.
 
-A text's signature is laid out as ``trees`` sequences of minima.  Texts whose sequences share a prefix in some tree meet;
-the prefix has one fixed length, the longest by which texts at the threshold are found with the wanted probability.
+Texts with the same set of shingles are one member with a number of copies.  A member's signature has ``trees`` times
+``depth`` minima; the minima of one tree are its label there.  All labels, sorted by tree and label, are the prefix tries:
+members below one node are neighbours, and a node's depth is the number of minima that they share.  Sorting is by ranges, so
+a node of very many members is spread over tasks like any other.
 
-Texts with the same set of shingles are one class member with a number of copies.  Members that meet are joined into
-clusters by their buckets' smallest members, so no bucket is ever expanded into pairs.  Only clusters' texts are gathered;
-inside a cluster every pair is compared exactly, by products of incidence matrices.  Large clusters are cut into blocks by
-hash, and each pair of blocks is a task of bounded size.
+Matches are sought from the longest prefixes on.  At each length the members of a node are held against its first one by
+their signatures, and those that agree often enough hang together from then on.  A node whose members all hang together is
+closed: its members' prefixes in that tree are not shortened any further.  The others are shortened until pairs at the
+threshold are found with the wanted recall; in nodes that are open at that length all members of different clusters are held
+against each other.  No pair at the threshold is lost to the signatures but with a probability of about 1e-9.
+
+Only texts of clusters are gathered; inside a cluster every pair is compared exactly, by products of incidence matrices.
+Large clusters are cut into blocks by hash, and each pair of blocks is a task of bounded size.
 """
 
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Iterator
 from functools import lru_cache
 from itertools import chain
@@ -22,6 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.joins import unique_join
 from ..operators.components import weak_components
 from ..storage import saved
 from .common import arrow_map, pieces
@@ -31,6 +39,13 @@ THRESHOLD = 0.8
 TREES = 24
 DEPTH = 10
 RECALL = 0.9999
+#: A shorter prefix is tried next that cuts the share of pairs not met so many times, or the last one.
+STEP = 10.0
+#: Standard deviations below the expected number of equal minima at which a pair still is a candidate.
+SPREAD = 6.0
+#: Bytes of a minimum; most members of a block of an open node.
+MINIMUM = 2
+NODE_MEMBERS = 1024
 #: Most members and shingles (in expectation) of a block of a cluster.
 BLOCK_MEMBERS = 512
 BLOCK_SHINGLES = 400_000
@@ -39,12 +54,27 @@ SLICE = 1 << 20
 WORDS_KEPT = 120_000
 
 
-def prefix_length(trees: int, depth: int, threshold: float, recall: float) -> int:
-    """The longest prefix whose matches reach the recall for pairs at the threshold, shortened step by step."""
-    for k in range(depth, 0, -1):
-        if 1 - (1 - threshold**k) ** trees >= recall:
-            return k
-    raise ValueError("no prefix reaches this recall; use more trees")
+def missed(length: int, trees: int, threshold: float) -> float:
+    """The probability that a pair at the threshold shares no prefix of this length in any tree."""
+    return (1 - threshold**length) ** trees
+
+
+def prefix_lengths(trees: int, depth: int, threshold: float, recall: float) -> list[int]:
+    """The lengths at which matches are sought, from the whole label to the longest one that reaches the recall."""
+    last = next((k for k in range(depth, 0, -1) if 1 - missed(k, trees, threshold) >= recall), None)
+    if last is None:
+        raise ValueError("no prefix reaches this recall; use more trees")
+    lengths = [depth]
+    for k in range(depth - 1, last, -1):
+        if missed(k, trees, threshold) * STEP <= missed(lengths[-1], trees, threshold):
+            lengths.append(k)
+    return lengths if lengths[-1] == last else [*lengths, last]
+
+
+def least_agreement(trees: int, depth: int, threshold: float) -> int:
+    """How many minima of a signature a candidate pair has in common at least."""
+    n = trees * depth
+    return max(1, math.floor(n * threshold - SPREAD * math.sqrt(n * threshold * (1 - threshold))))
 
 
 class Shingler:
@@ -84,32 +114,27 @@ def shingler(width: int) -> Shingler:
     return Shingler(width)
 
 
-def forest_keys(sets: list[np.ndarray], trees: int, length: int) -> np.ndarray:
-    """(sets, trees) bucket keys: the hash of each tree's number and its first ``length`` minima.  Sets may not be empty."""
+def signatures(sets: list[np.ndarray], trees: int, depth: int) -> np.ndarray:
+    """(sets, trees * depth) minima, the low 16 bits of each; the labels of a set's trees in a row.  Sets may not be empty."""
     rng = np.random.default_rng(20_240_607)
-    salt = rng.integers(0, 2**32, (trees * length, 2), np.uint32)
+    salt = rng.integers(0, 2**32, (trees * depth, 2), np.uint32)
     start = np.r_[0, np.cumsum([len(s) for s in sets])[:-1]].astype(np.int64)
     flat = np.concatenate(sets)
     folded = (flat ^ (flat >> np.uint64(32))).astype(np.uint32)
-    keys = np.empty((len(sets), trees), np.uint64)
-    with np.errstate(over="ignore"):
-        for t in range(trees):
-            key = np.full(len(sets), t + 1, np.uint64)
-            for j in range(length):
-                mask, factor = salt[t * length + j]
-                value = folded ^ mask
-                value *= factor | np.uint32(1)
-                value ^= value >> np.uint32(15)
-                value *= np.uint32(0x85EBCA6B)
-                key = (key ^ np.minimum.reduceat(value, start)) * np.uint64(0x9E3779B97F4A7C15)
-                key ^= key >> np.uint64(32)
-            keys[:, t] = key
-    return keys
-
-
-def sketches(docs: DataFrame, width: int, trees: int, length: int) -> DataFrame:
-    """(doc_id, text_key, set_key, size, keys) of rows (doc_id, text): the digests of the text and of its shingle set, and
-    the forest's bucket keys.  set_key is null for texts without words."""
+    out, value, shifted = np.empty((len(sets), trees * depth), np.uint16), np.empty_like(folded), np.empty_like(folded)
+    for j, (mask, factor) in enumerate(salt):
+        np.bitwise_xor(folded, mask, out=value)
+        np.multiply(value, factor | np.uint32(1), out=value)
+        np.right_shift(value, np.uint32(15), out=shifted)
+        np.bitwise_xor(value, shifted, out=value)
+        np.multiply(value, np.uint32(0x85EBCA6B), out=value)
+        out[:, j] = np.minimum.reduceat(value, start).astype(np.uint16)
+    return out
+
+
+def sketches(docs: DataFrame, width: int, trees: int, depth: int) -> DataFrame:
+    """(doc_id, text_key, set_key, size, signature) of rows (doc_id, text): the digests of the text and of its shingle set, and
+    the labels of the set in all trees.  set_key is null for texts without words."""
 
     def kernel():
         shingles = shingler(width)
@@ -117,17 +142,102 @@ def sketches(docs: DataFrame, width: int, trees: int, length: int) -> DataFrame:
         def each(part: pa.RecordBatch) -> pa.RecordBatch:
             sets = shingles.sets(part.column("text").to_pylist())
             full = [i for i, s in enumerate(sets) if len(s)]
-            keys: list = [None] * len(sets)
+            labels: list = [None] * len(sets)
             if full:
-                for i, row in zip(full, forest_keys([sets[i] for i in full], trees, length).view(np.int64), strict=True):
-                    keys[i] = row
+                for i, row in zip(full, signatures([sets[i] for i in full], trees, depth), strict=True):
+                    labels[i] = row.tobytes()
             digest = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
-            columns = [part.column("doc_id"), part.column("text_key"), pa.array(digest, pa.binary()), pa.array(map(len, sets), pa.int32()), pa.array(keys, pa.list_(pa.int64()))]
-            return pa.RecordBatch.from_arrays(columns, ["doc_id", "text_key", "set_key", "size", "keys"])
+            columns = [part.column("doc_id"), part.column("text_key"), pa.array(digest, pa.binary()), pa.array(map(len, sets), pa.int32()), pa.array(labels, pa.binary())]
+            return pa.RecordBatch.from_arrays(columns, ["doc_id", "text_key", "set_key", "size", "signature"])
+
+        return each
+
+    return arrow_map(docs, "text", kernel, "doc_id long, text_key binary, set_key binary, size int, signature binary", SLICE)
+
+
+def _grid(column: pa.Array) -> np.ndarray:
+    """Values of a binary column that all have the same length, as rows of minima."""
+    rows = column.to_pylist()
+    return np.frombuffer(b"".join(rows), np.uint16).reshape(len(rows), -1)
+
+
+def tries(members: DataFrame, trees: int, depth: int, shortest: int) -> DataFrame:
+    """(tree, label, id) of the members that share a prefix of the length ``shortest`` with a neighbour in the sorted tries.
+    The first and last rows of each range stay too, since their neighbours are elsewhere."""
+    size = depth * MINIMUM
+    rows = members.select("id", F.explode(F.sequence(F.lit(0), F.lit(trees - 1))).alias("tree"), "signature").select("tree", F.expr(f"substring(signature, tree * {size} + 1, {size})").alias("label"), "id")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, wanted = None, True
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            whole = pa.Table.from_batches([held, batch] if held else [batch]).combine_chunks().to_batches()[0]
+            node = np.c_[whole.column("tree").to_numpy().astype(np.uint16), _grid(whole.column("label"))[:, :shortest]]
+            same = (node[1:] == node[:-1]).all(axis=1)
+            keep = np.r_[wanted, same] | np.r_[same, False]
+            yield whole.slice(0, whole.num_rows - 1).filter(pa.array(keep[:-1]))
+            held, wanted = whole.slice(whole.num_rows - 1), bool(keep[-1])
+        if held:
+            yield held
+
+    return rows.repartitionByRange("tree", "label", "id").sortWithinPartitions("tree", "label", "id").mapInArrow(run, "tree int, label binary, id long")
+
+
+def _agreeing(pairs: DataFrame, held: DataFrame, rows: int, least: int) -> DataFrame:
+    """Those of the pairs (id, first) whose signatures have ``least`` minima in common, as (u, v)."""
+    firsts = pairs.groupBy("first").agg(F.count(F.lit(1)).alias("n")).join(held.select(F.col("id").alias("first"), F.col("signature").alias("other")), "first")
+    both = unique_join(pairs.join(held, "id"), firsts, ["first"], "n", rows, ["id"])
+
+    def kernel():
+        def each(part: pa.RecordBatch) -> pa.RecordBatch:
+            near = pa.array((_grid(part.column("signature")) == _grid(part.column("other"))).sum(axis=1) >= least)
+            return pa.RecordBatch.from_arrays([part.column("id").filter(near), part.column("first").filter(near)], ["u", "v"])
 
         return each
 
-    return arrow_map(docs, "text", kernel, "doc_id long, text_key binary, set_key binary, size int, keys array<long>", SLICE)
+    return arrow_map(both.select("id", "first", "signature", "other"), "signature", kernel, "u long, v long", SLICE)
+
+
+def merged_clusters(ids: np.ndarray, clusters: np.ndarray, grid: np.ndarray, least: int) -> list[tuple[int, int]]:
+    """Pairs of ids that make one cluster of those members' clusters that hold two agreeing members."""
+    pairs, cluster = [], clusters.copy()
+    kinds, count = np.unique(cluster, return_counts=True)
+    for i in np.flatnonzero(clusters != kinds[np.argmax(count)]):
+        apart = np.flatnonzero(cluster != cluster[i])
+        if len(apart):
+            near = apart[(grid[apart] == grid[i]).sum(axis=1) >= least]
+            for c in np.unique(cluster[near]):
+                pairs.append((int(ids[i]), int(ids[near[cluster[near] == c][0]])))
+                cluster[cluster == c] = cluster[i]
+    return pairs
+
+
+def _across(tasks: DataFrame, least: int) -> DataFrame:
+    """(u, v) of members of each task (tree, prefix, low, high) that make clusters one."""
+    keys = "tree", "prefix", "low", "high"
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple] = []
+        last = None
+
+        def settle() -> pa.RecordBatch:
+            ids, clusters, labels = zip(*held, strict=True)
+            grid = np.frombuffer(b"".join(labels), np.uint16).reshape(len(held), -1)
+            pairs = merged_clusters(np.array(ids), np.array(clusters), grid, least)
+            return pa.RecordBatch.from_arrays([pa.array([p[i] for p in pairs], pa.int64()) for i in (0, 1)], ["u", "v"])
+
+        for batch in batches:
+            for *task, id_, cluster, signature in zip(*(batch.column(c).to_pylist() for c in (*keys, "id", "cluster", "signature")), strict=True):
+                if held and task != last:
+                    yield settle()
+                    held = []
+                held.append((id_, cluster, signature))
+                last = task
+        if held:
+            yield settle()
+
+    return tasks.repartition(*keys).sortWithinPartitions(*keys).mapInArrow(run, "u long, v long")
 
 
 def linked(sets: list[np.ndarray], threshold: float, left: int | None = None) -> np.ndarray:
@@ -206,15 +316,34 @@ def _compare(tasks: DataFrame, width: int, threshold: float) -> DataFrame:
 
 def _members(sketch: DataFrame) -> DataFrame:
     """One row for each different set: its id, copies, the least doc_id and a text that has it."""
-    rows = sketch.filter("set_key is not null").groupBy("set_key").agg(F.count(F.lit(1)).alias("copies"), F.min("doc_id").alias("first_id"), F.min("text_key").alias("text_key"), F.first("size").alias("size"), F.first("keys").alias("keys"))
+    rows = sketch.filter("set_key is not null").groupBy("set_key").agg(F.count(F.lit(1)).alias("copies"), F.min("doc_id").alias("first_id"), F.min("text_key").alias("text_key"), F.first("size").alias("size"), F.first("signature").alias("signature"))
     return rows.withColumn("id", F.xxhash64("set_key"))
 
 
-def _clusters(members: DataFrame) -> DataFrame:
-    """(node, root) of members that meet another in some bucket, directly or through others."""
-    met = members.select("id", F.explode("keys").alias("key"))
-    buckets = met.groupBy("key").agg(F.min("id").alias("least"), F.max("id").alias("most")).filter("least <> most").select("key", "least")
-    return weak_components(met.join(buckets, "key").select(F.col("id").alias("u"), F.col("least").alias("v")))
+def _clusters(members: DataFrame, trees: int, depth: int, threshold: float, recall: float) -> DataFrame:
+    """(node, root) of members that agree with another they meet in some tree, directly or through others."""
+    lengths, least = prefix_lengths(trees, depth, threshold, recall), least_agreement(trees, depth, threshold)
+    trie = saved(tries(members, trees, depth, lengths[-1]))
+    rows = trie.count()
+    held = saved(members.join(trie.select("id").distinct(), "id", "left_semi").select("id", "signature"))
+    hung = trie.select(F.col("id").alias("node"), F.col("id").alias("root")).limit(0)
+
+    def placed(length: int) -> DataFrame:
+        own = trie.join(hung.withColumnRenamed("node", "id"), "id", "left")
+        return own.select("tree", F.substring("label", 1, length * MINIMUM).alias("prefix"), "id", F.coalesce("root", "id").alias("cluster"))
+
+    for length in lengths[:-1]:
+        now = placed(length)
+        nodes = now.groupBy("tree", "prefix").agg(F.min(F.struct("cluster", "id")).alias("least"), F.max("cluster").alias("most"), F.count(F.lit(1)).alias("n"))
+        opened = nodes.filter("least.cluster <> most").select("tree", "prefix", F.col("least.id").alias("first"), F.col("least.cluster").alias("own"), "n")
+        met = unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).filter("cluster <> own").select("id", "first").distinct()
+        hung = weak_components(_agreeing(met, held, rows, least).unionByName(hung.select(F.col("node").alias("u"), F.col("root").alias("v"))))
+    now = placed(lengths[-1])
+    opened = now.groupBy("tree", "prefix").agg(F.min("cluster").alias("a"), F.max("cluster").alias("b"), F.count(F.lit(1)).alias("n")).filter("a <> b").select("tree", "prefix", "n", F.ceil(F.col("n") / NODE_MEMBERS).cast("int").alias("blocks"))
+    open_rows = unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).withColumn("block", F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks")).cast("int"))
+    spread = open_rows.join(held, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    tasks = spread.withColumns({"low": F.least("block", "other"), "high": F.greatest("block", "other")}).select("tree", "prefix", "low", "high", "id", "cluster", "signature")
+    return weak_components(_across(tasks, least).unionByName(hung.select(F.col("node").alias("u"), F.col("root").alias("v"))))
 
 
 def _source(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -224,9 +353,10 @@ def _source(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 def _classes(docs: DataFrame, width: int, threshold: float, trees: int, depth: int, recall: float) -> tuple[DataFrame, DataFrame]:
     """Sketches of the rows (doc_id, text_key, text), and the class and links of each different set."""
-    sketch = saved(sketches(docs, width, trees, prefix_length(trees, depth, threshold, recall)))
-    members = saved(_members(sketch))
-    near = members.join(_clusters(members).withColumnsRenamed({"node": "id", "root": "cluster"}), "id").drop("keys")
+    drawn = saved(sketches(docs, width, trees, depth))
+    members = saved(_members(drawn))
+    sketch = drawn.drop("signature")
+    near = members.join(_clusters(members, trees, depth, threshold, recall).withColumnsRenamed({"node": "id", "root": "cluster"}), "id").drop("signature")
     sizes = near.groupBy("cluster").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK_MEMBERS), F.ceil(F.sum("size") / BLOCK_SHINGLES)).cast("int").alias("blocks"))
     placed = near.join(sizes, "cluster").withColumn("block", F.pmod(F.xxhash64("id", F.lit(1)), F.col("blocks")).cast("int"))
     texts = docs.groupBy("text_key").agg(F.first("text").alias("text"))
@@ -264,7 +394,8 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wi
     chosen = own.join(found.select("set_key", "root"), "set_key").groupBy("root").agg(F.min("best").alias("best")).select(F.col("best.doc_id").alias("__id"), F.col("best.text_key").alias("__key"))
     wordless = sketch.filter("set_key is null").select(F.col("doc_id").alias("__id"), F.col("text_key").alias("__key"), F.lit(True).alias("__all")).distinct()
     marks = chosen.withColumn("__all", F.lit(False)).unionByName(wordless)
-    keyed = docs.withColumns({"__text": F.unhex(F.md5(F.coalesce(F.col(text_col), F.lit("")).cast("binary"))), "__doc": F.col(id_col).cast("long")})
+    # The rows travel as one column, so that theirs may have any names.
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.unhex(F.md5(F.coalesce(F.col(text_col), F.lit("")).cast("binary"))).alias("__text"), F.col(id_col).cast("long").alias("__doc"))
     kept = keyed.join(marks, (F.col("__text") == F.col("__key")) & F.col("__doc").eqNullSafe(F.col("__id")))
     again = kept.withColumn("__n", F.row_number().over(Window.partitionBy("__text", "__id").orderBy(F.lit(0))))
-    return again.filter("__n = 1 or __all").select(*[F.col(f"`{c}`") for c in docs.columns])
+    return again.filter("__n = 1 or __all").select(*[F.col("row").getField(c).alias(c) for c in docs.columns])

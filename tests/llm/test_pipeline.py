@@ -39,7 +39,7 @@ def test_stages(spark, tmp_path):
     library = sentencepiece.SentencePieceProcessor(model_file=queries.model_path())
     text = {r.doc_id: r.text for r in kept["mix"]}
     assert len(kept["encode"]) == len(kept["mix"])
-    for r in kept["encode"][:200]:
+    for r in kept["encode"]:
         assert list(r.ids) == library.encode(text[r.doc_id], add_eos=True) and r.n_tokens == len(r.ids)
 
 

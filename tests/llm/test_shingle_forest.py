@@ -74,24 +74,98 @@ def test_empty(spark):
 
 def test_prefixes_shorten_until_the_recall_is_reached():
     for recall in (0.5, 0.9, 0.99, 0.9999):
-        k = sf.prefix_length(24, 10, 0.8, recall)
-        assert 1 - (1 - 0.8**k) ** 24 >= recall and (k == 10 or 1 - (1 - 0.8 ** (k + 1)) ** 24 < recall)
+        lengths = sf.prefix_lengths(24, 10, 0.8, recall)
+        k = lengths[-1]
+        assert lengths[0] == 10 and lengths == sorted(set(lengths), reverse=True)
+        assert 1 - sf.missed(k, 24, 0.8) >= recall and (k == 10 or 1 - sf.missed(k + 1, 24, 0.8) < recall)
     with pytest.raises(ValueError, match="recall"):
-        sf.prefix_length(1, 3, 0.8, 0.99)
+        sf.prefix_lengths(1, 3, 0.8, 0.99)
 
 
 def test_forest_finds_pairs_as_often_as_predicted():
     rng = np.random.default_rng(1)
     trees, k = 6, 5
-    hit = met = 0
+    hit = met = agree = 0
     for _ in range(1500):
         base = rng.integers(0, 2**63, 180).astype(np.uint64)
         a, b = np.unique(base[:162]), np.unique(base[18:])
-        keys = sf.forest_keys([a, b], trees, k)
-        met += int((keys[0] == keys[1]).sum())
-        hit += bool((keys[0] == keys[1]).any())
+        same = (lambda x: x[0] == x[1])(sf.signatures([a, b], trees, k).reshape(2, trees, k))
+        met += int(same.all(axis=1).sum())
+        hit += bool(same.all(axis=1).any())
+        agree += int(same.sum())
     assert abs(met / 1500 / trees - 0.8**k) < 0.03
-    assert abs(hit / 1500 - (1 - (1 - 0.8**k) ** trees)) < 0.04
+    assert abs(hit / 1500 - (1 - sf.missed(k, trees, 0.8))) < 0.04
+    assert abs(agree / 1500 / trees / k - 0.8) < 0.01
+
+
+def test_tries_keep_what_shares_a_prefix_with_any_neighbour(spark):
+    rng = np.random.default_rng(3)
+    labels = rng.integers(0, 3, (300, 2, 4)).astype(np.uint16)
+    members = spark.createDataFrame([(i, bytearray(x.tobytes())) for i, x in enumerate(labels)], "id long, signature binary").repartition(3)
+    got = {(r.tree, r.id) for r in sf.tries(members, 2, 4, 4).collect()}
+    where = {}
+    for i, x in enumerate(labels):
+        for tree in range(2):
+            where.setdefault((tree, x[tree].tobytes()), []).append(i)
+    want = {(tree, i) for (tree, _), ids in where.items() if len(ids) > 1 for i in ids}
+    assert want <= got and len(got - want) <= 2 * spark.sparkContext.defaultParallelism + 2
+
+
+def test_merged_clusters_equal_components():
+    rng = np.random.default_rng(4)
+    for _ in range(50):
+        n = int(rng.integers(2, 25))
+        grid = rng.integers(0, 3, (n, 6)).astype(np.uint16)
+        clusters = rng.integers(0, n, n)
+        ids = np.arange(100, 100 + n)
+        root = {int(c): int(c) for c in clusters}
+
+        def find(c, root=root):
+            while root[c] != c:
+                c = root[c]
+            return c
+
+        def classes(pairs, find=find, root=root, clusters=clusters, n=n):
+            for i, j in pairs:
+                root[find(int(clusters[i]))] = find(int(clusters[j]))
+            names = [find(int(c)) for c in clusters]
+            root.update((c, c) for c in list(root))
+            return {frozenset(i for i in range(n) if names[i] == x) for x in names}
+
+        want = classes([(i, j) for i in range(n) for j in range(i) if (grid[i] == grid[j]).sum() >= 4])
+        assert classes([(u - 100, v - 100) for u, v in sf.merged_clusters(ids, clusters, grid, 4)]) == want
+
+
+def test_dissimilar_texts_that_meet_are_not_gathered(spark):
+    """Texts at a similarity of about 0.5 meet in some node, but make no cluster."""
+    rng = random.Random(9)
+    common = [f"c{i}" for i in range(200)]
+    rows = [(i, " ".join([f"u{i}x{j}" for j in range(70)] + common + [f"v{i}x{j}" for j in range(30)])) for i in range(40)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    members = sf._members(sf.sketches(sf._source(docs, "doc_id", "text"), 5, 24, 10))
+    assert sf.tries(members, 24, 10, 5).count() > 100
+    assert sf._clusters(members, 24, 10, 0.8, 0.9999).count() == 0
+
+
+def test_open_nodes_of_many_blocks(spark, monkeypatch):
+    monkeypatch.setattr(sf, "NODE_MEMBERS", 4)
+    rows = corpus(21, 90)
+    got = sorted((str(r.doc_id), str(r.class_id), r.n_links) for r in sf.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect())
+    assert got == brute(rows)
+
+
+def test_very_long_text(spark):
+    rng = random.Random(10)
+    words = [f"w{rng.randint(0, 10**6)}" for _ in range(400_000)]
+    rows = [(1, " ".join(words)), (2, " ".join(words[:390_000])), (3, " ".join(words[:200_000]))]
+    got = {r.doc_id: (r.class_id, r.n_links) for r in sf.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: (1, 1), 2: (1, 1), 3: (3, 0)}
+
+
+def test_keep_one_with_clashing_names(spark):
+    docs = spark.createDataFrame([(1, "a b c d e f", 5, "x", 7), (2, "a b c d e f", 6, "y", 8)], "doc_id long, text string, __text int, __all string, __n int")
+    left = sf.keep_one(docs)
+    assert left.columns == docs.columns and [tuple(r) for r in left.collect()] == [(1, "a b c d e f", 5, "x", 7)]
 
 
 def test_linked_equals_sets():
