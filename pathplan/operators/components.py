@@ -21,7 +21,7 @@ def weak_components(edges: DataFrame, most_rounds: int = 100) -> DataFrame:
     for _ in range(most_rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).withColumn("m", F.least("u", "m"))
-        large = unique_join(both.filter("v > u"), least, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct()
+        large = saved(unique_join(both.filter("v > u"), least, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct())
         down = large.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n"))
         small = unique_join(large, down, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v")))
         now = saved(small.filter("u <> v").distinct())
