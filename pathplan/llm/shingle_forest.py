@@ -9,7 +9,7 @@ Matches are sought from the longest prefixes on.  At each length the members of
 their signatures, and those that agree often enough hang together from then on.  A node whose members all hang together is
 closed: its members' prefixes in that tree are not shortened any further.  The others are shortened until pairs at the
 threshold are found with the wanted recall; in nodes that are open at that length all members of different clusters are held
-against each other.  No pair at the threshold is lost to the signatures but with a probability of about 1e-9.
+against each other, but where a large cluster has members the others join it unseen (the exact comparison tells).  No pair at the threshold is lost to the signatures but with a probability of about 1e-9.
 
 Only texts of clusters are gathered; inside a cluster every pair is compared exactly, by products of incidence matrices.
 Large clusters are cut into blocks by hash, and each pair of blocks is a task of bounded size.
@@ -31,7 +31,7 @@ from pyspark.sql import functions as F
 
 from ..functions.joins import unique_join
 from ..operators.components import weak_components
-from ..storage import saved
+from ..storage import release, saved
 from .common import arrow_map, pieces
 
 WIDTH = 5
@@ -46,6 +46,8 @@ SPREAD = 6.0
 #: Bytes of a minimum; most members of a block of an open node.
 MINIMUM = 2
 NODE_MEMBERS = 1024
+#: Members of one cluster in a node from which on the node's others join it.
+FAMILY = 256
 #: Most members and shingles (in expectation) of a block of a cluster.
 BLOCK_MEMBERS = 512
 BLOCK_SHINGLES = 400_000
@@ -326,6 +328,7 @@ def _clusters(members: DataFrame, trees: int, depth: int, threshold: float, reca
     trie = saved(tries(members, trees, depth, lengths[-1]))
     rows = trie.count()
     held = saved(members.join(trie.select("id").distinct(), "id", "left_semi").select("id", "signature"))
+    release(members.sparkSession)
     hung = trie.select(F.col("id").alias("node"), F.col("id").alias("root")).limit(0)
 
     def placed(length: int) -> DataFrame:
@@ -336,14 +339,17 @@ def _clusters(members: DataFrame, trees: int, depth: int, threshold: float, reca
         now = placed(length)
         nodes = now.groupBy("tree", "prefix").agg(F.min(F.struct("cluster", "id")).alias("least"), F.max("cluster").alias("most"), F.count(F.lit(1)).alias("n"))
         opened = nodes.filter("least.cluster <> most").select("tree", "prefix", F.col("least.id").alias("first"), F.col("least.cluster").alias("own"), "n")
-        met = unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).filter("cluster <> own").select("id", "first").distinct()
+        met = unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).filter("cluster <> own").groupBy("id").agg(F.min("first").alias("first"))
         hung = weak_components(_agreeing(met, held, rows, least).unionByName(hung.select(F.col("node").alias("u"), F.col("root").alias("v"))))
     now = placed(lengths[-1])
-    opened = now.groupBy("tree", "prefix").agg(F.min("cluster").alias("a"), F.max("cluster").alias("b"), F.count(F.lit(1)).alias("n")).filter("a <> b").select("tree", "prefix", "n", F.ceil(F.col("n") / NODE_MEMBERS).cast("int").alias("blocks"))
-    open_rows = unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).withColumn("block", F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks")).cast("int"))
-    spread = open_rows.join(held, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    each = now.groupBy("tree", "prefix", "cluster").agg(F.count(F.lit(1)).alias("m"))
+    nodes = each.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("kinds"), F.sum("m").alias("n"), F.max(F.struct("m", "cluster")).alias("largest")).filter("kinds > 1")
+    opened = nodes.select("tree", "prefix", "n", F.col("largest.cluster").alias("family"), (F.col("largest.m") >= FAMILY).alias("taken"), F.ceil(F.col("n") / NODE_MEMBERS).cast("int").alias("blocks"))
+    open_rows = saved(unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).withColumn("block", F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks")).cast("int")))
+    taken = open_rows.filter("taken and cluster <> family").select(F.col("cluster").alias("u"), F.col("family").alias("v")).distinct()
+    spread = open_rows.filter("not taken").join(held, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     tasks = spread.withColumns({"low": F.least("block", "other"), "high": F.greatest("block", "other")}).select("tree", "prefix", "low", "high", "id", "cluster", "signature")
-    return weak_components(_across(tasks, least).unionByName(hung.select(F.col("node").alias("u"), F.col("root").alias("v"))))
+    return weak_components(_across(tasks, least).unionByName(taken).unionByName(hung.select(F.col("node").alias("u"), F.col("root").alias("v"))))
 
 
 def _source(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:

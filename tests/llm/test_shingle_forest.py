@@ -147,8 +147,10 @@ def test_dissimilar_texts_that_meet_are_not_gathered(spark):
     assert sf._clusters(members, 24, 10, 0.8, 0.9999).count() == 0
 
 
-def test_open_nodes_of_many_blocks(spark, monkeypatch):
+@pytest.mark.parametrize("family", [3, 1000])
+def test_open_nodes_of_many_blocks(spark, monkeypatch, family):
     monkeypatch.setattr(sf, "NODE_MEMBERS", 4)
+    monkeypatch.setattr(sf, "FAMILY", family)
     rows = corpus(21, 90)
     got = sorted((str(r.doc_id), str(r.class_id), r.n_links) for r in sf.near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect())
     assert got == brute(rows)
