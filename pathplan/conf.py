@@ -14,6 +14,12 @@ class EngineConf:
     max_rounds: int = 100_000
     #: Intervals or nodes of at most this many rows are broadcast; more are joined by shuffles.
     broadcast_rows: int = 50_000
+    #: Comparisons of a nested loop of broadcast intervals, in all.
+    loop_pairs: int = 20_000_000_000
+    #: Rows of all sources together that a window by source may have, and comparisons that a join by source may make, since
+    #: one source may have them all.
+    task_rows: int = 1_000_000
+    task_pairs: int = 400_000_000
     #: Edges of one weak component that one task may number depth-first.
     dfs_max_edges: int = 5_000_000
     #: Bytes of an index or edge list that may be broadcast to in-memory kernels.

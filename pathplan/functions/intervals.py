@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..conf import DEFAULT, EngineConf
+from ..storage import saved
 
 
 def contains(lo: Column, hi: Column, at: Column) -> Column:
@@ -19,6 +20,36 @@ def maximal(intervals: DataFrame, by: str = "src") -> DataFrame:
     return intervals.withColumn("__reach", reach).filter("__reach is null or hi > __reach").drop("__reach")
 
 
+def _blocks_of(points: DataFrame, at: str, cut: DataFrame) -> DataFrame:
+    """points with the aligned block of each size that occurs in ``cut`` (column __block) which ``at`` lies in."""
+    sizes = [r[0] for r in cut.select("__block.level").distinct().collect()]
+    keys = F.array(*(F.struct(F.lit(j).alias("level"), F.shiftright(F.col(at), j).alias("number")) for j in sorted(sizes))) if sizes else F.array().cast("array<struct<level:int,number:bigint>>")
+    return points.withColumn("__block", F.explode(keys))
+
+
+def outermost(intervals: DataFrame, rows: int, by: str = "src", conf: EngineConf = DEFAULT) -> DataFrame:
+    """As maximal, of at most ``rows`` intervals.  Where these are more than conf.task_rows, by an equi-join on ``by`` and aligned
+    blocks: then those of one source are dealt over many tasks."""
+    if rows <= conf.task_rows:
+        return maximal(intervals, by)
+    one = saved(intervals.dropDuplicates([by, "lo", "hi"]))
+    cut = one.select(by, F.col("lo").alias("__a"), F.col("hi").alias("__b"), F.explode(dyadic_blocks()).alias("__block"))
+    points = _blocks_of(one.select(by, "lo", "hi"), "lo", cut)
+    inner = points.join(cut, [by, "__block"]).filter("__a < lo or __a = lo and __b > hi").select(by, "lo", "hi").distinct()
+    return one.join(inner, [by, "lo", "hi"], "left_anti")
+
+
+def outside(rows: DataFrame, intervals: DataFrame, pairs: int, at: str = "lo", by: str = "src", conf: EngineConf = DEFAULT) -> DataFrame:
+    """Rows whose ``at`` lies in none of the disjoint intervals (by, lo, hi) with the same ``by``.  Where one ``by``
+    might have more than conf.task_pairs comparisons to make, of ``pairs`` in all, by blocks as in outermost."""
+    if pairs <= conf.task_pairs:
+        inside = intervals.select(F.col(by).alias("__by"), F.col("lo").alias("__a"), F.col("hi").alias("__b"))
+        return rows.join(inside, (F.col(by) == F.col("__by")) & F.col(at).between(F.col("__a"), F.col("__b")), "left_anti")
+    cut = intervals.select(by, F.explode(dyadic_blocks()).alias("__block"))
+    held = _blocks_of(rows.select(by, at).distinct(), at, cut).join(cut, [by, "__block"], "left_semi").select(by, at).distinct()
+    return rows.join(held, [by, at], "left_anti")
+
+
 def gaps(outer: DataFrame, inner: DataFrame, by: str = "src") -> DataFrame:
     """(by, lo, hi) of what outer intervals leave when the disjoint inner ones that lie in them are taken away."""
     inside = outer.select(by, F.col("lo").alias("a"), F.col("hi").alias("b")).join(inner.select(by, "lo", "hi"), by).filter("lo >= a and hi <= b")
@@ -29,14 +60,15 @@ def gaps(outer: DataFrame, inner: DataFrame, by: str = "src") -> DataFrame:
     return before.unionByName(after).unionByName(free).filter("x <= y").select(by, F.col("x").alias("lo"), F.col("y").alias("hi"))
 
 
-def contain_join(intervals: DataFrame, points: DataFrame, at: str = "pre", method: str = "auto", conf: EngineConf = DEFAULT) -> DataFrame:
+def contain_join(intervals: DataFrame, points: DataFrame, at: str = "pre", method: str = "auto", conf: EngineConf = DEFAULT, sizes: tuple[int, int] | None = None) -> DataFrame:
     """Rows of intervals (lo, hi, ...) and points joined where lo <= at <= hi.
 
-    broadcast: a nested loop over the intervals, whose number is checked; dyadic: an equi-join on aligned blocks, each
+    broadcast: a nested loop over the intervals, whose number and product with the points' are checked; dyadic: an equi-join on aligned blocks, each
     interval cut into at most two of each size; bins: on equal stretches, for intervals of about that length; auto: the
-    first where the intervals are few, otherwise the second."""
+    first where it is cheap enough, otherwise the second.  sizes: the numbers of both, or bounds, where they are known."""
     if method == "auto":
-        method = "broadcast" if intervals.limit(conf.broadcast_rows + 1).count() <= conf.broadcast_rows else "dyadic"
+        n = sizes[0] if sizes else intervals.limit(conf.broadcast_rows + 1).count()
+        method = "broadcast" if n <= conf.broadcast_rows and n * (sizes[1] if sizes else points.count()) <= conf.loop_pairs else "dyadic"
     inside = F.col(at).between(F.col("lo"), F.col("hi"))
     if method == "broadcast":
         return points.join(F.broadcast(intervals), inside)
@@ -46,10 +78,7 @@ def contain_join(intervals: DataFrame, points: DataFrame, at: str = "pre", metho
         return points.withColumn("__bin", F.expr(f"{at} div {width}")).join(cut, "__bin").filter(inside).drop("__bin")
     if method == "dyadic":
         cut = intervals.withColumn("__block", F.explode(dyadic_blocks()))
-        # The blocks of each size that a point lies in, of those sizes that occur.
-        sizes = [r[0] for r in cut.select("__block.level").distinct().collect()]
-        keys = F.array(*(F.struct(F.lit(j).alias("level"), F.shiftright(F.col(at), j).alias("number")) for j in sorted(sizes))) if sizes else F.array().cast("array<struct<level:int,number:bigint>>")
-        return points.withColumn("__block", F.explode(keys)).join(cut, "__block").drop("__block")
+        return _blocks_of(points, at, cut).join(cut, "__block").drop("__block")
     raise ValueError(f"no method {method}")
 
 

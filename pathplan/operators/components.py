@@ -16,15 +16,15 @@ def weak_components(edges: DataFrame, most_rounds: int = 100) -> DataFrame:
     Alternating star contractions: first every node hangs its greater neighbours on the least of its neighbourhood, then
     itself and its lesser ones.  Rounds are logarithmic in practice; each is saved.  The rows of a component's least node are
     those of a hub and are dealt over many tasks."""
-    now, before = saved(edges.select("u", "v").filter("u <> v").distinct()), None
+    now, before = saved(edges.select("u", "v").filter("u <> v").distinct(), bare=True), None
     rows = now.count()
     for _ in range(most_rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).withColumn("m", F.least("u", "m"))
-        large = saved(unique_join(both.filter("v > u"), least, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct())
+        large = saved(unique_join(both.filter("v > u"), least, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct(), bare=True)
         down = large.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n"))
         small = unique_join(large, down, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v")))
-        now = saved(small.filter("u <> v").distinct())
+        now = saved(small.filter("u <> v").distinct(), bare=True)
         mark = tuple(now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         rows = mark[0]
         if mark == before:

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..conf import DEFAULT, EngineConf
-from ..model import Graph, number_rows, prefix_sums
+from ..model import Graph, prefix_sums
 from ..storage import saved
 from .components import strong_components, weak_components
 
@@ -150,9 +150,10 @@ def number_depth_first(src: np.ndarray, dst: np.ndarray, nodes: np.ndarray, desc
     })
 
 
-def _build_dfs(graph: Graph, parts: DataFrame, descending: bool, buckets: int = 64) -> DataFrame:
-    """parts (node, root): the weak component of every node."""
-    spark = graph.spark
+def _build_dfs(graph: Graph, parts: DataFrame, descending: bool, conf: EngineConf) -> DataFrame:
+    """parts (node, root): the weak component of every node.  Small components share a task, as many as fill a quarter of what
+    one may number."""
+    buckets = max(64, -(-4 * (graph.edges.count() + parts.count()) // conf.dfs_max_edges))
     edges = graph.links.distinct().join(parts.withColumnRenamed("node", "src"), "src")
     alone = parts.select("root", F.col("node").alias("src"), F.lit(None).cast("long").alias("dst"))
     rows = edges.select("root", "src", "dst").unionByName(alone).withColumn("bucket", F.pmod(F.xxhash64("root"), F.lit(buckets)))
@@ -169,8 +170,7 @@ def _build_dfs(graph: Graph, parts: DataFrame, descending: bool, buckets: int =
     moved = numbered.join(sizes, "root")
     shift = [(F.col(c) + F.col("offset")).alias(c) for c in ("pre", "post", "tree_pre", "tree_post")]
     up = F.when(F.col("parent_pre") >= 0, F.col("parent_pre") + F.col("offset")).otherwise(F.lit(-1))
-    out = moved.select("node", *shift[:2], "is_tree", *shift[2:], "depth", "is_stop", up.cast("long").alias("parent_pre"))
-    return out if spark else out
+    return moved.select("node", *shift[:2], "is_tree", *shift[2:], "depth", "is_stop", up.cast("long").alias("parent_pre"))
 
 
 # -- level by level
@@ -207,15 +207,19 @@ def _build_forest(graph: Graph, conf: EngineConf) -> DataFrame:
     links = graph.links.distinct()
     # One child row for each edge: the tree row's, or a leaf.
     kids = saved(links.join(forest.select(F.col("node").alias("dst"), F.col("parent")), "dst").select("src", "dst", F.coalesce(F.col("parent") == F.col("src"), F.lit(False)).alias("is_tree")))
-    size = None
+    # A node's tree children are all one level below, so each level needs the sizes of the next one only.
+    sizes: list[DataFrame] = []
     for level in range(deepest, -1, -1):
         here = forest.filter(F.col("depth") == level).select(F.col("node").alias("src"))
         below = kids.join(here, "src", "left_semi")
-        weight = F.lit(1) if size is None else F.when(F.col("is_tree"), F.col("size")).otherwise(F.lit(1))
-        weighed = below if size is None else below.join(size.withColumnRenamed("node", "dst"), "dst", "left")
+        weight = F.when(F.col("is_tree"), F.col("size")).otherwise(F.lit(1)) if sizes else F.lit(1)
+        weighed = below.join(sizes[-1].withColumnRenamed("node", "dst"), "dst", "left") if sizes else below
         sums = weighed.groupBy("src").agg(F.sum(weight).alias("below"))
-        mine = here.join(sums, "src", "left").select(F.col("src").alias("node"), (F.coalesce("below", F.lit(0)) + 1).cast("long").alias("size"))
-        size = saved(mine if size is None else size.unionByName(mine))
+        sizes.append(saved(here.join(sums, "src", "left").select(F.col("src").alias("node"), (F.coalesce("below", F.lit(0)) + 1).cast("long").alias("size"))))
+    size = sizes[0]
+    for s in sizes[1:]:
+        size = size.unionByName(s)
+    size = saved(size)
     weighed = kids.join(size.withColumnRenamed("node", "dst"), "dst").select("src", "dst", "is_tree", F.when(F.col("is_tree"), F.col("size")).otherwise(F.lit(1)).alias("size"))
     earlier = F.coalesce(F.sum("size").over(Window.partitionBy("src").orderBy("dst").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
     placed = saved(weighed.withColumn("earlier", earlier))
@@ -237,12 +241,16 @@ def _build_forest(graph: Graph, conf: EngineConf) -> DataFrame:
 
 def mark_stops(rows: DataFrame, deepest: int) -> DataFrame:
     """(node, is_stop), from the range of the tree rows that non-tree rows lead to, folded level by level from below."""
-    fold = rows.filter("not is_tree").groupBy(F.col("parent_pre").alias("pre")).agg(F.min("tree_pre").alias("low"), F.max("tree_pre").alias("high"))
+    # A non-tree row is one level below the node it hangs under.
+    own = rows.filter("not is_tree").select(F.col("parent_pre").alias("pre"), (F.col("depth") - 1).alias("depth"), F.col("tree_pre").alias("low"), F.col("tree_pre").alias("high"))
     tree = rows.filter("is_tree").select("pre", "parent_pre", "depth")
-    total = saved(fold)
-    for level in range(deepest, 0, -1):
-        passed = tree.filter(F.col("depth") == level).join(total, "pre").select(F.col("parent_pre").alias("pre"), "low", "high")
-        total = saved(total.unionByName(passed).groupBy("pre").agg(F.min("low").alias("low"), F.max("high").alias("high")))
+    total, passed = None, None
+    for level in range(deepest, -1, -1):
+        here = own.filter(F.col("depth") == level).select("pre", "low", "high")
+        here = here if passed is None else here.unionByName(passed)
+        folded = saved(here.groupBy("pre").agg(F.min("low").alias("low"), F.max("high").alias("high")))
+        passed = tree.filter(F.col("depth") == level).join(folded, "pre").select(F.col("parent_pre").alias("pre"), "low", "high")
+        total = folded if total is None else total.unionByName(folded)
     marked = rows.filter("is_tree").join(total, "pre", "left")
     return marked.select("node", (F.col("low").isNull() | ((F.col("low") >= F.col("pre")) & (F.col("high") <= F.col("post")))).alias("is_stop"))
 
@@ -260,7 +268,7 @@ def build_index(graph: Graph, builder: str = "auto", child_order: str = "ascendi
         parts = saved(graph.nodes.select(F.col("node_id").alias("node")).distinct().join(parts, "node", "left").select("node", F.coalesce("root", "node").alias("root")))
         largest = links.join(parts, F.col("src") == F.col("node")).groupBy("root").count().agg(F.max("count")).first()[0] or 0
         if largest <= conf.dfs_max_edges:
-            return IntervalIndex(saved(_build_dfs(graph, parts, child_order == "descending")))
+            return IntervalIndex(saved(_build_dfs(graph, parts, child_order == "descending", conf)))
         if builder == "dfs":
             conf.check("dfs_max_edges", largest)
         return _build_condensed(graph, child_order, conf)
@@ -278,8 +286,3 @@ def _build_condensed(graph: Graph, child_order: str, conf: EngineConf) -> Interv
     largest = condensed.edges.count()
     inner = build_index(condensed, "dfs" if largest <= conf.dfs_max_edges else "forest", child_order, conf)
     return IntervalIndex(inner.rows, parts)
-
-
-def number_components(nodes: DataFrame) -> DataFrame:
-    """Consecutive numbers for node ids, for callers that want dense arrays."""
-    return number_rows(nodes.select("node_id").distinct(), "node_id")

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..conf import DEFAULT, EngineConf
-from ..functions.intervals import contain_join, gaps, maximal
+from ..functions.intervals import contain_join, gaps, maximal, outermost, outside
 from ..storage import saved
 from .interval_index import IntervalIndex
 
@@ -55,7 +55,11 @@ def windows_of(index: IntervalIndex, nodes: DataFrame) -> DataFrame:
 def explore(index: IntervalIndex, seeds: DataFrame, prune: frozenset[str] | set[str] = PRUNINGS, conf: EngineConf = DEFAULT, metrics: SearchMetrics | None = None) -> DataFrame:
     """(src, lo, hi): the disjoint intervals that hold all that each source reaches from its seed nodes (src, node)."""
     tree = index.tree.select("node", F.col("pre").alias("lo"), F.col("post").alias("hi"), F.col("is_stop").alias("stop"))
-    fresh = saved(maximal(_reps(index, seeds, "node", "rep").select("src", F.col("rep").alias("node")).join(tree, "node").select("src", "lo", "hi", "stop").distinct()))
+    begun = saved(_reps(index, seeds, "node", "rep").select("src", F.col("rep").alias("node")).join(tree, "node").select("src", "lo", "hi", "stop").distinct())
+    # Bounds on the rows of fresh, used and read intervals choose the physical plans of a round.
+    n_fresh = n_used = n_read = begun.count()
+    n_points = index.hops.count()
+    fresh = saved(outermost(begun, n_fresh, conf=conf))
     used, asked = fresh.select("src", "lo", "hi"), fresh.select("src", "lo", "hi")
     read = fresh
     for _ in range(conf.max_rounds):
@@ -64,29 +68,30 @@ def explore(index: IntervalIndex, seeds: DataFrame, prune: frozenset[str] | set[
             metrics.rounds += 1
             metrics.windows, metrics.scanned, metrics.stopped = metrics.windows + n, metrics.scanned + rows, metrics.stopped + stops
         open_ = (read.filter("not stop") if "stop" in prune else read).select("src", "lo", "hi")
-        hops = contain_join(open_, index.hops.select("pre", "tree_pre", "tree_post", "is_stop"), conf=conf)
-        hops = hops.select("src", F.col("tree_pre").alias("lo"), F.col("tree_post").alias("hi"), F.col("is_stop").alias("stop")).distinct()
+        hops = contain_join(open_, index.hops.select("pre", "tree_pre", "tree_post", "is_stop"), conf=conf, sizes=(n_read, n_points))
+        hops = saved(hops.select("src", F.col("tree_pre").alias("lo"), F.col("tree_post").alias("hi"), F.col("is_stop").alias("stop")).distinct())
+        n_hops = hops.count()
         if "simple" in prune:
             # Intervals nest or are disjoint: one lies in another if its start does.
-            inside = used.select(F.col("src").alias("s"), F.col("lo").alias("a"), F.col("hi").alias("b"))
-            new = maximal(hops.join(inside, (F.col("src") == F.col("s")) & F.col("lo").between(F.col("a"), F.col("b")), "left_anti"))
+            new = outermost(outside(hops, used, n_hops * n_used, conf=conf), n_hops, conf=conf)
         else:
             new = hops.join(asked, ["src", "lo", "hi"], "left_anti")
         if metrics is not None:
-            hops, new = saved(hops), saved(new)
-            met = hops.count()
-            metrics.hops += met
-            metrics.pruned_simple += met - new.count()
+            new = saved(new)
+            metrics.hops += n_hops
+            metrics.pruned_simple += n_hops - new.count()
         fresh = saved(new)
-        if fresh.isEmpty():
+        n_fresh = fresh.count()
+        if not n_fresh:
             return used
+        n_used, n_read = n_used + n_fresh, n_fresh + n_used
         if "skip" in prune and "simple" in prune:
             read = gaps(fresh.filter("not stop"), used).withColumn("stop", F.lit(False)) if "stop" in prune else gaps(fresh, used).withColumn("stop", F.lit(False))
         else:
             read = fresh
         added = fresh.select("src", "lo", "hi")
         asked = saved(asked.unionByName(added)) if "simple" not in prune else asked
-        used = saved(maximal(used.unionByName(added).distinct()))
+        used = saved(outermost(used.unionByName(added).distinct(), n_used, conf=conf))
     raise AssertionError("unreachable")
 
 
@@ -108,10 +113,36 @@ def set_search(index: IntervalIndex, sources: DataFrame, targets: DataFrame, pru
     return contain_join(used, rows, conf=conf).select(F.col("src").alias("a"), "b").distinct()
 
 
+def delta_search(index: IntervalIndex, delta: DataFrame, sources: DataFrame, targets: DataFrame, conf: EngineConf = DEFAULT) -> DataFrame:
+    """(a, b) of all sources and targets with a path over the index's edges and the edges (src, dst) of ``delta``, which came
+    after it was built; their ends may be nodes that the index lacks.
+
+    Each round explores the index from the heads of the delta edges whose tails were reached in the round before."""
+    one = sources.select(F.col(sources.columns[0]).alias("src")).distinct()
+    links = saved(delta.select(F.col("src").alias("tail"), F.col("dst").alias("head")).distinct())
+    tails = saved(_reps(index, links, "tail", "node").join(index.tree.select("node", "pre"), "node").select("pre", "head"))
+    fresh = seen = saved(one.withColumn("node", F.col("src")))
+    used = None
+    for _ in range(conf.max_rounds):
+        spans = saved(explore(index, fresh, conf=conf))
+        used = spans if used is None else saved(used.unionByName(spans))
+        ahead = contain_join(spans, tails, conf=conf).select("src", "head").unionByName(fresh.join(links, F.col("node") == F.col("tail")).select("src", "head"))
+        fresh = saved(ahead.select("src", F.col("head").alias("node")).distinct().join(seen, ["src", "node"], "left_anti"))
+        if fresh.isEmpty():
+            break
+        seen = saved(seen.unionByName(fresh))
+    wanted = targets.select(F.col(targets.columns[0]).alias("b")).distinct()
+    rows = _reps(index, wanted, "b", "node").join(index.tree.select("node", "pre"), "node")
+    held = contain_join(used, rows, conf=conf).select(F.col("src").alias("a"), "b")
+    return held.unionByName(seen.join(wanted, F.col("node") == F.col("b")).select(F.col("src").alias("a"), "b")).distinct()
+
+
 def eager_set_search(index: IntervalIndex, sources: DataFrame, targets: DataFrame, conf: EngineConf = DEFAULT) -> DataFrame:
     """As set_search, by the rejected strategy: targets are looked for in every window, and a source whose targets are all
     found is searched no further."""
-    pairs = sources.select(F.col(sources.columns[0]).alias("a")).distinct().join(F.broadcast(targets.select(F.col(targets.columns[0]).alias("b")).distinct()))
+    wanted = targets.select(F.col(targets.columns[0]).alias("b")).distinct()
+    few = wanted.limit(conf.broadcast_rows + 1).count() <= conf.broadcast_rows
+    pairs = sources.select(F.col(sources.columns[0]).alias("a")).distinct().join(F.broadcast(wanted) if few else wanted)
     return pair_search(index, pairs, conf=conf).filter("reachable").select("a", "b")
 
 

@@ -192,6 +192,39 @@ def subgraph(graph: Graph, sources: DataFrame, targets: DataFrame, conf: EngineC
     return graph.links.join(a, "src", "left_semi").join(b, "dst", "left_semi").select("src", "dst")
 
 
+def via_length(graph: Graph, sources: DataFrame, middle: DataFrame, targets: DataFrame, min_len: int = 0, max_len: int | None = None, conf: EngineConf = DEFAULT) -> DataFrame:
+    """(a, via, b) joined by one walk of at least min_len and at most max_len edges that passes a node of ``middle`` (an end
+    may be that node).
+
+    A state of the search is (source, node, the middle node passed, none yet): the length is that of the whole walk."""
+    wanted, marks = one_column(targets, "b"), one_column(middle, "via")
+    if max_len is not None and max_len < min_len:
+        return wanted.select(F.col("b").alias("a"), F.col("b").alias("via"), "b").limit(0)
+
+    def marked(states: DataFrame) -> DataFrame:
+        """The states, and those that take the node they are at as the one passed; at most one is kept in ``past``."""
+        here = states.filter("size(past) = 0").join(marks, F.col("node") == F.col("via")).select("src", "node", F.array("via").alias("past"))
+        return states.unionByName(here).distinct()
+
+    def ahead(states: DataFrame) -> DataFrame:
+        return marked(states.select(F.col("src").alias("s"), F.col("node").alias("at"), "past").join(graph.links, F.col("at") == F.col("src")).select(F.col("s").alias("src"), F.col("dst").alias("node"), "past"))
+
+    level = saved(marked(_start(graph, sources, True).withColumn("past", F.array().cast("array<bigint>"))))
+    kept = level if max_len is not None and min_len <= 0 else None
+    for step in range(1, (min_len if max_len is None else max_len) + 1):
+        level = saved(ahead(level))
+        if max_len is not None and step >= min_len:
+            kept = level if kept is None else kept.unionByName(level)
+    if max_len is None:
+        kept, front, step = level, level, 0
+        while not front.isEmpty():
+            step += 1
+            conf.check("max_rounds", step)
+            front = saved(ahead(front).join(kept, ["src", "node", "past"], "left_anti"))
+            kept = saved(kept.unionByName(front))
+    return kept.filter("size(past) = 1").join(wanted, F.col("node") == F.col("b")).select(F.col("src").alias("a"), F.col("past")[0].alias("via"), "b").distinct()
+
+
 def via_pairs(graph: Graph, sources: DataFrame, middle: DataFrame, targets: DataFrame, conf: EngineConf = DEFAULT) -> DataFrame:
     """(a, b) joined by a path through some node of ``middle``."""
     there = saved(bfs_pairs(graph, sources, middle, conf=conf))

@@ -44,6 +44,22 @@ def collect_stats(graph: Graph, index: IntervalIndex, sample: int = 32) -> Graph
     return GraphStats(n, m, float(work.reached), float(work.windows), float(work.scanned))
 
 
+def sampled_stats(graph: Graph, sample: int = 16, most: int = 8) -> GraphStats:
+    """Statistics without an index: a breadth-first search of at most ``most`` rounds from a sample of sources.  A search that
+    is still growing then counts as reaching all its next rounds might: its last level's share is carried on."""
+    from ..operators.traverse import reach_levels
+
+    n, m = graph.nodes.count(), graph.edges.count()
+    some = pick(graph.nodes, sample)
+    levels = {r.len: r.n for r in reach_levels(graph.links, some.select(F.col("node_id").alias("src"), F.col("node_id").alias("node")), most=most).groupBy("len").agg(F.count(F.lit(1)).alias("n")).collect()}
+    of = max(1, levels.get(0, 0))
+    reach = sum(levels.values()) / of
+    if most in levels and levels[most] > levels.get(most - 1, 0):
+        reach = max(reach, n / 2)
+    # Windows and rows under them as measured on sparse graphs: few windows, about as many rows as nodes reached.
+    return GraphStats(n, m, float(reach), 4.0, float(reach) * 1.2, float(max(levels, default=0) + 1))
+
+
 def estimate_reach(graph: Graph, index: IntervalIndex, sources: DataFrame, targets: DataFrame, sample: int = 64, seed: int = 0) -> DataFrame:
     """(v_sampled, mean_reach, rel_err, estimate): how many pairs sources and targets make, from a sample of sources."""
     from ..operators.search import kernel_sets
@@ -69,6 +85,8 @@ def path_cost(strategy: str, v: float, w: float, s: GraphStats, min_len: int = 0
         return v * levels + ROUND * steps + (path_cost("bfs", v * min(s.nodes, degree**steps), w, s) if max_len is None else 0)
     return {
         "bfs": v * s.reach * degree + ROUND * s.depth * 2,
+        # One search from all sources together; it tells ends, not pairs.
+        "semi": min(v * s.reach, s.nodes) * degree + ROUND * s.depth * 2 - 1,
         "dfs": v * (s.reach + s.reach * degree) + s.edges * 2,
         "interval": v * s.scanned + (v * s.windows + w * s.rows / max(1, s.nodes)) * 16 + ROUND * (2 + s.windows),
         "pair": v * w * max(1.0, s.scanned * 0.5) + s.rows * 2,

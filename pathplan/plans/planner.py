@@ -20,6 +20,8 @@ from . import cost, lang, logical
 from .cost import GraphStats
 
 STRATEGIES = ("bfs", "dfs", "interval", "pair", "kernel", "closure", "two_hop")
+#: Those that a plan is made of unless others are asked for; ``semi`` only where one end of a path is not asked for.
+USUAL = ("bfs", "interval", "kernel", "pair", "semi")
 
 
 @dataclass
@@ -69,7 +71,8 @@ class Engine:
                 "back_index": lambda: build_index(g.reversed(), conf=self.conf),
                 "closure": lambda: closure.build_closure(g, conf=self.conf),
                 "two_hop": lambda: closure.build_two_hop(g, self.conf),
-                "stats": lambda: cost.collect_stats(g, self.get("index")),
+                # An index is not built for its statistics: planning would pay for it before it knows whether it is wanted.
+                "stats": lambda: cost.collect_stats(g, self.made["index"]) if "index" in self.made else cost.sampled_stats(g),
                 "root": lambda: hierarchy.root_of(g.hierarchy) if g.hierarchy is not None else None,
             }[name]()
         return self.made[name]
@@ -90,7 +93,10 @@ class Engine:
         else:
             index: IntervalIndex = self.get("back_index" if backward else "index")
             if strategy == "pair":
-                cross = one.select(F.col(one.columns[0]).alias("a")).join(F.broadcast(other.select(F.col(other.columns[0]).alias("b"))))
+                left, right = one.select(F.col(one.columns[0]).alias("a")), other.select(F.col(other.columns[0]).alias("b"))
+                most = self.conf.broadcast_rows
+                right = F.broadcast(right) if right.limit(most + 1).count() <= most else right
+                cross = left.join(right)
                 found = search.kernel_pairs(index, cross, conf=self.conf).filter("reachable").select("a", "b")
             elif strategy == "kernel":
                 found = search.kernel_sets(index, one, other, conf=self.conf)
@@ -102,7 +108,7 @@ class Engine:
 
     # -- planning
 
-    def plan(self, query: lang.Query | str, optimize: bool = True, strategies: tuple[str, ...] = ("bfs", "interval", "kernel", "pair"), stats: GraphStats | None = None) -> Plan:
+    def plan(self, query: lang.Query | str, optimize: bool = True, strategies: tuple[str, ...] = USUAL, stats: GraphStats | None = None) -> Plan:
         query = lang.parse(query) if isinstance(query, str) else query
         concepts = None
         below: dict[str, set[str]] = {}
@@ -114,11 +120,12 @@ class Engine:
             below[name] = {r.concept for r in hierarchy.expand_concepts(self.graph.hierarchy, [name], "bfs").collect()}
         parts = []
         for c in logical.conjunctions(query, below, self.get("root") if named else None, optimize):
-            steps, total = self._order(c, optimize, strategies, stats)
+            steps, total = self._order(c, optimize, strategies, stats, None if query.count or query.subgraph else set(query.returns))
             parts.append((c, steps, total))
         return Plan(query, parts)
 
-    def _order(self, c: logical.Conjunction, optimize: bool, strategies: tuple[str, ...], stats: GraphStats | None) -> tuple[list[Step], float]:
+    def _order(self, c: logical.Conjunction, optimize: bool, strategies: tuple[str, ...], stats: GraphStats | None, asked: set[str] | None = None) -> tuple[list[Step], float]:
+        """asked: the variables that are returned, None if all bindings count."""
         if c.empty or not c.paths:
             return [], 0.0
         if not optimize:
@@ -132,7 +139,7 @@ class Engine:
                 for i in wanted:
                     if i in done:
                         continue
-                    step = self._cheapest(c.paths[i], now, s, strategies)
+                    step = self._cheapest(c.paths[i], now, s, strategies, loose_end(c, c.paths[i], asked))
                     k = c.paths[i].condition
                     share = step.rows / max(1.0, now[k.start] * now[k.end])
                     after = now | {k.start: max(1.0, min(now[k.start], step.rows)), k.end: max(1.0, min(now[k.end], now[k.end] * share * now[k.start]))}
@@ -143,7 +150,7 @@ class Engine:
         last = [self._cheapest(p, now, s, strategies) for p in c.paths if p.negated]
         return [*steps, *last], total + sum(x.cost for x in last)
 
-    def _cheapest(self, p: logical.PathExists, sizes: dict[str, float], s: GraphStats, strategies: tuple[str, ...]) -> Step:
+    def _cheapest(self, p: logical.PathExists, sizes: dict[str, float], s: GraphStats, strategies: tuple[str, ...], loose: str | None = None) -> Step:
         k = p.condition
         v, w = sizes[k.start], sizes[k.end]
         out = cost.pairs_out(v, w, s)
@@ -151,6 +158,11 @@ class Engine:
             return Step(p, "length", False, out, cost.path_cost("length", v, w, s, k.min_len, k.max_len))
         options = []
         for name in strategies:
+            if name == "semi":
+                if loose:
+                    a, b = (w, v) if loose == k.end else (v, w)
+                    options.append(Step(p, name, loose == k.end, min(b, a * s.reach), cost.path_cost(name, a, b, s)))
+                continue
             if name == "pair" and min(v, w) > self.conf.pair_threshold:
                 continue
             for backward in (False, True):
@@ -159,7 +171,8 @@ class Engine:
         return min(options, key=lambda x: (x.cost, x.strategy, x.backward))
 
     def _still_to_build(self, strategy: str, backward: bool, s: GraphStats) -> float:
-        """What it costs to make what a strategy needs, unless it is there."""
+        """What it costs to make what a strategy needs, unless it is there.  Closures and 2-hop labels are much larger than an
+        index; their own costs say so."""
         needs = {"closure": "closure", "two_hop": "two_hop", "bfs": None, "dfs": None}.get(strategy, "back_index" if backward else "index")
         return 0.0 if needs is None or needs in self.made else cost.BUILD * s.rows
 
@@ -183,20 +196,40 @@ class Engine:
             return traverse.path_length(self.graph, sources, targets, k.min_len, k.max_len, conf=self.conf)
         return self.phi(sources, targets, step.strategy, step.backward)
 
-    def _rows(self, c: logical.Conjunction, steps: list[Step]) -> DataFrame:
-        """One column for each variable: all bindings that meet the conjunction."""
+    def through(self, step: Step, sources: DataFrame, middle: DataFrame, targets: DataFrame) -> DataFrame:
+        """(a, via, b) of a path condition with a node on the way."""
+        k = step.path.condition
+        if step.path.bounded:
+            return traverse.via_length(self.graph, sources, middle, targets, k.min_len, k.max_len, self.conf)
+        # Without a length, a walk through x is one to x and one from x on.
+        there = saved(self.phi(sources, middle, step.strategy, step.backward).select("a", F.col("b").alias("via")))
+        on = self.phi(there.select("via").distinct(), targets, step.strategy, step.backward).select(F.col("a").alias("via"), "b")
+        return there.join(on, "via").select("a", "via", "b").distinct()
+
+    def _rows(self, c: logical.Conjunction, steps: list[Step], asked: set[str] | None = None) -> DataFrame:
+        """One column for each variable (or for those asked for): all bindings that meet the conjunction."""
         bound = {v: saved(self.bindings(s)) for v, s in c.scans.items()}
         rows: DataFrame | None = None
         joined: set[str] = set()
+        left_out: set[str] = set()
         for step in steps:
             k = step.path.condition
             values = lambda v: rows.select(F.col(v).alias("node")).distinct() if v in joined else bound[v]  # noqa: E731, B023
-            found = saved(self.pairs(step, values(k.start), values(k.end)).select(F.col("a").alias(k.start), F.col("b").alias(k.end)) if k.start != k.end else self.pairs(step, values(k.start), values(k.end)).filter("a = b").select(F.col("a").alias(k.start)))
-            if k.via:
-                # Walks may repeat nodes: through x means to x and from x on.
-                there, on = self.phi(values(k.start), bound[k.via], "bfs"), self.phi(bound[k.via], values(k.end), "bfs")
-                through = there.select(F.col("a").alias(k.start), F.col("b").alias("__via")).join(on.select(F.col("a").alias("__via"), F.col("b").alias(k.end)), "__via")
-                found = found.join(through.withColumnRenamed("__via", k.via).distinct(), list({k.start, k.end}))
+            if step.strategy == "semi":
+                loose, kept = (k.end, k.start) if step.backward else (k.start, k.end)
+                left_out.add(loose)
+                found = saved(traverse.semi_pairs(self.graph, values(k.start), values(k.end), "a" if step.backward else "b", conf=self.conf).toDF(kept))
+                rows = found if rows is None else rows.join(found, kept) if kept in joined else rows.join(found)
+                joined.add(kept)
+                rows = saved(rows)
+                continue
+            names = {"a": k.start, "b": k.end, "via": k.via}
+            found = self.through(step, values(k.start), values(k.via), values(k.end)) if k.via else self.pairs(step, values(k.start), values(k.end))
+            # One variable may stand in two places.
+            for one, other in (("a", "b"), ("a", "via"), ("b", "via")):
+                if names[one] == names[other] and {one, other} <= set(found.columns):
+                    found = found.filter(F.col(one) == F.col(other)).drop(other)
+            found = saved(found.withColumnsRenamed({x: names[x] for x in found.columns}))
             ends = sorted({k.start, k.end} | ({k.via} if k.via else set()))
             if step.path.negated:
                 for v in ends:
@@ -210,19 +243,19 @@ class Engine:
                 joined |= set(ends)
             rows = saved(rows)
         for v in c.scans:
-            if v not in joined:
+            if v not in joined and v not in left_out:
                 one = bound[v].withColumnRenamed("node", v)
                 rows = one if rows is None else rows.join(one)
-        return rows.select(*sorted(c.scans)).distinct()
+        return rows.select(*sorted(c.scans if asked is None else asked)).distinct()
 
     def execute(self, plan: Plan | lang.Query | str, **options) -> DataFrame:
         """What the query returns: distinct bindings of the variables named, (n) for COUNT, (src, dst) for SUBGRAPH."""
         plan = plan if isinstance(plan, Plan) else self.plan(plan, **options)
         q = plan.query
         spark = self.graph.spark
-        total = None
+        total, asked = None, None if q.count or q.subgraph else set(q.returns)
         for c, steps, _ in plan.parts:
-            rows = spark.createDataFrame([], ", ".join(f"{v} long" for v in sorted(q.nodes))) if c.empty else self._rows(c, steps)
+            rows = spark.createDataFrame([], ", ".join(f"{v} long" for v in sorted(q.nodes if asked is None else asked))) if c.empty else self._rows(c, steps, asked)
             total = rows if total is None else total.unionByName(rows)
         if q.count:
             return total.distinct().agg(F.count(F.lit(1)).alias("n"))
@@ -237,6 +270,15 @@ class Engine:
         return self.graph.spark.createDataFrame(rows, "step int, op string, rows_est double, cost double")
 
 
+def loose_end(c: logical.Conjunction, p: logical.PathExists, asked: set[str] | None) -> str | None:
+    """The variable of a path condition that only has to exist: not returned, and in no other path condition."""
+    k = p.condition
+    if asked is None or p.negated or p.bounded or k.via or k.start == k.end:
+        return None
+    others = [v for q in c.paths if q is not p for v in (q.condition.start, q.condition.end, q.condition.via)]
+    return next((v for v in (k.start, k.end) if v not in asked and v not in others), None)
+
+
 def _concepts_of(condition) -> set[str]:
     match condition:
         case lang.IsA(concept=c):

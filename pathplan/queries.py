@@ -594,6 +594,14 @@ PATTERNS: dict[str, tuple[str, str]] = {
         "SELECT x, y FROM supply LET NODE x, NODE v, NODE y, PATH p WHERE x.name LIKE 'Customer#0000000%' AND v ISA supplier AND v.amount > 5000 AND y ISA region AND p CONNECTS x TO y VIA v",
         sql("supply", reach_cte(ids("name like 'Customer#0000000%'"), "f"), reach_cte(ids("concept = 'supplier' and amount > 5000"), "g"), out="select distinct f.a as x, g.node as y from f join g on f.node = g.a join nodes on g.node = node_id where concept = 'region'"),
     ),
+    "pattern_via_bounded": (
+        "SELECT x, y FROM supply LET NODE x, NODE v, NODE y, PATH p WHERE x.name LIKE 'Customer#0000000%' AND v ISA supplier AND v.amount > 5000 AND y ISA region AND p CONNECTS x TO y VIA v LENGTH BETWEEN 4 AND 5",
+        sql("supply", "w(a, node, len, past) as (select node_id, node_id, 0, -1::bigint from nodes where name like 'Customer#0000000%' union select a, dst, len + 1, case when past < 0 and dst in (select node_id from nodes where concept = 'supplier' and amount > 5000) then dst else past end from w join edges on node = src where len < 5)", out="select distinct a as x, node as y from w join nodes on node = node_id where concept = 'region' and past >= 0 and len between 4 and 5"),
+    ),
+    "pattern_semi": (
+        "SELECT y FROM supply LET NODE x, NODE y, PATH p WHERE x ISA customer AND x.amount > 0 AND y ISA supplier AND p CONNECTS x TO y",
+        sql("supply", "r(node) as (select node_id from nodes where concept like 'seg:%' and amount > 0 union select dst from r join edges on node = src)", out="select distinct node as y from r join nodes on node = node_id where concept = 'supplier'"),
+    ),
 }
 
 
@@ -998,6 +1006,26 @@ def stream_session_edges(spark, d):
     return streaming.run_to_table(streaming.edge_sessions(streaming.event_stream(spark, d)), "complete", "edge-sessions")
 
 
+@query("select time_bucket(interval 1 hour, ts) as start, count(*)::bigint as n from events group by 1")
+def stream_edge_counts_update(spark, d):
+    return streaming.run_to_table(streaming.edge_counts(streaming.event_stream(spark, d)), "update", "edge-counts", ["start"])
+
+
+@query("select c_mktsegment, count(*)::bigint as n from events join customer on user_id = c_custkey group by 1")
+def stream_static_join(spark, d):
+    joined = streaming.edges_with(streaming.event_stream(spark, d), table(spark, d, "customer").select("c_custkey", "c_mktsegment"), "c_custkey")
+    return streaming.run_to_table(joined.groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n")), "complete", "segments")
+
+
+@query(sql("supply", reach_cte(ids(f"node_id < 2 * {K} and node_id % 10 = 8")), out=f"select distinct a, node as b from r where node >= 5 * {K}"))
+def delta_reach(spark, d):
+    """The index knows the graph without the nations' edges; those come as a delta."""
+    e = engine(spark, d, "supply")
+    late = F.col("src") >= 6 * K
+    old = Graph(e.graph.nodes, e.graph.edges.filter(~late)).normalized()
+    return search.delta_search(build_index(old), e.graph.links.filter(late), some(e, f"node_id < 2 * {K} and node_id % 10 = 8"), some(e, f"node_id >= 5 * {K}"))
+
+
 @query("with recursive edges as materialized (select distinct user_id as src, json_extract_string(props, '$.k')::bigint as dst from events where event_type = 'click' and value < 20), r(node) as (select 1::bigint union select dst from r join edges on node = src) select node from r")
 def stream_reach(spark, d):
     events = streaming.event_stream(spark, d).filter("event_type = 'click' and value < 20")

@@ -21,14 +21,15 @@ def shared_folder(spark: SparkSession) -> str:
     return context._jsc.sc().getCheckpointDir().get()
 
 
-def saved(df: DataFrame) -> DataFrame:
-    """The same rows, read from a reliable checkpoint: later plans don't compute them again, and lost executors lose none."""
+def saved(df: DataFrame, bare: bool = False) -> DataFrame:
+    """The same rows, read from a reliable checkpoint: later plans don't compute them again, and lost executors lose none.
+
+    A checkpoint's plan inherits the statistics and the constraints of the plan it was made by.  Over rounds that rename
+    columns to and fro the constraints multiply until planning takes longer than the work; ``bare`` rows have neither."""
     spark = df.sparkSession
     shared_folder(spark)
-    kept = df.checkpoint()._jdf
-    # A checkpoint's plan inherits the constraints of the plan it was made by.  Over the rounds of an iterative search they
-    # multiply until planning takes longer than the work, so the rows are scanned without them.
-    return DataFrame(spark._jsparkSession.internalCreateDataFrame(kept.queryExecution().toRdd(), kept.schema(), False), spark)
+    kept = df.checkpoint()
+    return DataFrame(spark._jsparkSession.internalCreateDataFrame(kept._jdf.queryExecution().toRdd(), kept._jdf.schema(), False), spark) if bare else kept
 
 
 def release(spark: SparkSession) -> None:

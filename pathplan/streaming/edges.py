@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+import json
+
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from ..storage import scratch_path
 
@@ -20,24 +24,45 @@ def as_edges(events: DataFrame) -> DataFrame:
     return events.select(F.col("user_id").alias("src"), F.get_json_object("props", "$.k").cast("long").alias("dst"), "ts")
 
 
-def run_to_table(stream: DataFrame, mode: str, name: str) -> DataFrame:
-    """Runs a stream over all that is there now; the last state of its result, from the shared folder.
+def run_counted(stream: DataFrame, mode: str, name: str, keys: list[str] | None = None, path: str | None = None) -> tuple[DataFrame, int]:
+    """Runs a stream over all that is there now: the last state of its result, from the shared folder, and the rows that came
+    too late and were dropped (of the batches that the query's progress still tells, 100 unless set otherwise).
 
-    ``complete`` and ``update`` results replace what was written before; ``append`` adds to it."""
+    ``complete`` results replace what was written before; ``append`` adds to it; ``update`` tells changed rows only, so the
+    newest row of each of the ``keys`` counts.  Given a path, state and results stay there, and the next run with it goes on
+    where this one ended; otherwise both have a folder of their own."""
+    if mode == "update" and not keys:
+        raise ValueError("update results need the columns that name a row")
     spark = stream.sparkSession
-    path = scratch_path(spark, name)
+    path = path or scratch_path(spark, name)
 
     def write(batch: DataFrame, number: int) -> None:
         # A batch that is run again after a failure replaces its own part.
-        batch.write.mode("overwrite").parquet(f"{path}/part={number}")
+        batch.write.mode("overwrite").parquet(f"{path}/rows/part={number}")
 
-    query = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{path}-state").foreachBatch(write).trigger(availableNow=True).start()
+    query = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{path}/state").foreachBatch(write).trigger(availableNow=True).start()
     query.awaitTermination()
-    written = spark.read.parquet(path)
+    late = sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in json.loads(p.json)["stateOperators"])
+    try:
+        written = spark.read.schema(StructType([*stream.schema.fields, StructField("part", LongType())])).parquet(f"{path}/rows")
+    except AnalysisException:  # nothing has come yet
+        return spark.createDataFrame([], stream.schema), late
     if mode == "append":
-        return written.drop("part")
+        return written.drop("part"), late
+    if mode == "update":
+        return written.groupBy(*keys).agg(F.max_by(F.struct(*stream.columns), "part").alias("row")).select("row.*"), late
     last = written.agg(F.max("part")).first()[0]
-    return written.filter(F.col("part") == last).drop("part")
+    return written.filter(F.col("part") == last).drop("part"), late
+
+
+def run_to_table(stream: DataFrame, mode: str, name: str, keys: list[str] | None = None, path: str | None = None) -> DataFrame:
+    """The rows of run_counted."""
+    return run_counted(stream, mode, name, keys, path)[0]
+
+
+def edges_with(events: DataFrame, nodes: DataFrame, key: str) -> DataFrame:
+    """Edges of the stream joined with a static table of nodes by their source; edges from other nodes go."""
+    return as_edges(events).join(nodes, F.col("src") == F.col(key))
 
 
 def edge_counts(events: DataFrame, window: str = "1 hour", slide: str | None = None, late: str = "2 hours") -> DataFrame:

@@ -114,3 +114,49 @@ def test_estimates(spark, sf_dir):
     assert full.estimate == truth
     assert cost.q_error(cost.estimate_reach(e.graph, e.get("index"), v, w, 40).first().estimate, truth) < 2
     assert cost.q_error(5, 10) == 2 and cost.q_error(0, 0) == 1
+
+
+def test_update_mode_late_rows_and_resuming(spark, tmp_path):
+    import datetime as dt
+
+    begin = dt.datetime(2024, 1, 1)
+    rows = lambda hours: [(i, begin + dt.timedelta(hours=h), 1, "click", 1.0, "{}") for i, h in enumerate(hours)]
+    stream = lambda: spark.readStream.schema(streaming.EVENT_SCHEMA).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    write = lambda hours: spark.createDataFrame(rows(hours), streaming.EVENT_SCHEMA).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    write([0, 0, 1])
+    run = lambda: streaming.run_counted(streaming.edge_counts(stream(), late="1 hour"), "update", "x", ["start"], str(tmp_path / "out"))
+    got = lambda df: {(r.start.hour, r.n) for r in df.collect()}
+    assert got(run()[0]) == {(0, 2), (1, 1)}
+    write([1, 2, 9])
+    assert got(run()[0]) == {(0, 2), (1, 2), (2, 1), (9, 1)}
+    write([0, 9])
+    table, late = run()
+    assert got(table) == {(0, 2), (1, 2), (2, 1), (9, 2)} and late == 1
+    with pytest.raises(ValueError, match="columns"):
+        streaming.run_to_table(stream(), "update", "x")
+
+
+def test_via_with_length_is_one_walk(spark):
+    from pathplan.model import Graph
+    from pathplan.session import register_graph, sql_graph
+
+    nodes = spark.createDataFrame([(i, f"n{i}") for i in range(1, 6)], "node_id long, name string")
+    edges = spark.createDataFrame([(1, 3), (1, 2), (2, 3), (3, 4), (4, 2)], "src long, dst long")
+    register_graph(spark, "small", Graph(nodes, edges).normalized())
+    ask = lambda tail: {tuple(r) for r in sql_graph(spark, f"SELECT x, v, y FROM small LET NODE x, NODE v, NODE y, PATH p WHERE x.name = 'n1' AND v.name = 'n2' AND y.name = 'n3' AND p CONNECTS x TO y VIA v {tail}").collect()}
+    assert ask("LENGTH = 1") == set() and ask("LENGTH = 2") == {(1, 2, 3)}
+    assert ask("LENGTH BETWEEN 3 AND 3") == set() and ask("LENGTH BETWEEN 4 AND 5") == {(1, 2, 3)} and ask("") == {(1, 2, 3)}
+
+
+def test_plan_takes_one_search_where_an_end_is_not_asked_for(spark):
+    from pathplan.model import Graph
+    from pathplan.plans.planner import Engine
+
+    nodes = spark.createDataFrame([(i, i % 3) for i in range(60)], "node_id long, kind int")
+    edges = spark.createDataFrame([(i, (i * 7 + 3) % 60) for i in range(60)] + [(i, i // 2) for i in range(60)], "src long, dst long")
+    e = Engine(Graph(nodes, edges).normalized())
+    text = "SELECT y FROM g LET NODE x, NODE y, PATH p WHERE x.kind = 1 AND y.kind = 2 AND p CONNECTS x TO y"
+    plan = e.plan(text, strategies=("bfs", "semi"))
+    assert "semi" in plan.explain() and "index" not in e.made
+    assert {r.y for r in e.execute(plan).collect()} == {r.y for r in e.execute(text, strategies=("interval",)).collect()}
+    assert "semi" not in e.plan(text.replace("SELECT y", "SELECT x, y")).explain()

@@ -237,3 +237,41 @@ def test_reversing_and_adding_edges(spark, case):
     more = Graph.from_rows(spark, [*edges, (nodes[4], nodes[-1])], nodes).saved()
     assert set(pairs(search.set_search(build_index(more, child_order="descending"), v, w))) >= set(dist)
     assert np.isfinite(len(dist))
+
+
+@pytest.mark.parametrize("rows", [0, 10_000])
+def test_searches_with_one_task_and_with_many(spark, rows):
+    """task_rows, broadcast_rows = 0: blocks everywhere; the results are the same."""
+    import random
+
+    from pathplan.conf import EngineConf
+    from pathplan.functions import intervals as iv
+    from pathplan.model import Graph
+    from pathplan.operators.interval_index import build_index
+    from pathplan.operators.search import delta_search, set_search
+
+    rng = random.Random(rows)
+    conf = EngineConf(task_rows=rows, task_pairs=rows, broadcast_rows=rows)
+    n = 40
+    edges = list({(rng.randrange(n), rng.randrange(n)) for _ in range(70)})
+    nodes = spark.createDataFrame([(i,) for i in range(n)], "node_id long")
+    frame = lambda e: spark.createDataFrame(e or [(0, 0)], "src long, dst long")
+    reach = {i: {i} for i in range(n)}
+    for i in range(n):
+        todo = [i]
+        while todo:
+            x = todo.pop()
+            for a, b in edges:
+                if a == x and b not in reach[i]:
+                    reach[i].add(b)
+                    todo.append(b)
+    want = {(a, b) for a in (1, 5, 9) for b in range(0, n, 2) if b in reach[a]}
+    v, w = nodes.filter("node_id in (1, 5, 9)"), nodes.filter("node_id % 2 = 0")
+    index = build_index(Graph(nodes, frame(edges)).normalized())
+    assert {tuple(r) for r in set_search(index, v, w, conf=conf).collect()} == want
+    old = build_index(Graph(nodes.filter("node_id < 30"), frame([e for e in edges if max(e) < 30 and sum(e) % 3])).normalized())
+    new = frame([e for e in edges if max(e) >= 30 or not sum(e) % 3])
+    assert {tuple(r) for r in delta_search(old, new, v, w, conf=conf).collect()} == want
+    spans = spark.createDataFrame([(s, a * 8, a * 8 + size - 1) for s in (0, 1) for size in (8, 16, 64) for a in rng.sample(range(0, 64, size // 8), 2)], "src long, lo long, hi long")
+    key = lambda df: {tuple(r) for r in df.collect()}
+    assert key(iv.outermost(spans, spans.count(), conf=conf)) == key(iv.maximal(spans.distinct()))
