@@ -325,9 +325,9 @@ def _members(sketch: DataFrame) -> DataFrame:
 def _clusters(members: DataFrame, trees: int, depth: int, threshold: float, recall: float) -> DataFrame:
     """(node, root) of members that agree with another they meet in some tree, directly or through others."""
     lengths, least = prefix_lengths(trees, depth, threshold, recall), least_agreement(trees, depth, threshold)
-    trie = saved(tries(members, trees, depth, lengths[-1]))
+    trie = saved(tries(members, trees, depth, lengths[-1]), bare=True)
     rows = trie.count()
-    held = saved(members.join(trie.select("id").distinct(), "id", "left_semi").select("id", "signature"))
+    held = saved(members.join(trie.select("id").distinct(), "id", "left_semi").select("id", "signature"), bare=True)
     release(members.sparkSession)
     hung = trie.select(F.col("id").alias("node"), F.col("id").alias("root")).limit(0)
 
@@ -345,7 +345,7 @@ def _clusters(members: DataFrame, trees: int, depth: int, threshold: float, reca
     each = now.groupBy("tree", "prefix", "cluster").agg(F.count(F.lit(1)).alias("m"))
     nodes = each.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("kinds"), F.sum("m").alias("n"), F.max(F.struct("m", "cluster")).alias("largest")).filter("kinds > 1")
     opened = nodes.select("tree", "prefix", "n", F.col("largest.cluster").alias("family"), (F.col("largest.m") >= FAMILY).alias("taken"), F.ceil(F.col("n") / NODE_MEMBERS).cast("int").alias("blocks"))
-    open_rows = saved(unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).withColumn("block", F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks")).cast("int")))
+    open_rows = saved(unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).withColumn("block", F.pmod(F.xxhash64("id", F.lit(2)), F.col("blocks")).cast("int")), bare=True)
     taken = open_rows.filter("taken and cluster <> family").select(F.col("cluster").alias("u"), F.col("family").alias("v")).distinct()
     spread = open_rows.filter("not taken").join(held, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     tasks = spread.withColumns({"low": F.least("block", "other"), "high": F.greatest("block", "other")}).select("tree", "prefix", "low", "high", "id", "cluster", "signature")
