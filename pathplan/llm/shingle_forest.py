@@ -341,6 +341,7 @@ def _clusters(members: DataFrame, trees: int, depth: int, threshold: float, reca
         opened = nodes.filter("least.cluster <> most").select("tree", "prefix", F.col("least.id").alias("first"), F.col("least.cluster").alias("own"), "n")
         met = unique_join(now, opened, ["tree", "prefix"], "n", rows, ["id"]).filter("cluster <> own").groupBy("id").agg(F.min("first").alias("first"))
         hung = weak_components(_agreeing(met, held, rows, least).unionByName(hung.select(F.col("node").alias("u"), F.col("root").alias("v"))))
+        release(members.sparkSession)
     now = placed(lengths[-1])
     each = now.groupBy("tree", "prefix", "cluster").agg(F.count(F.lit(1)).alias("m"))
     nodes = each.groupBy("tree", "prefix").agg(F.count(F.lit(1)).alias("kinds"), F.sum("m").alias("n"), F.max(F.struct("m", "cluster")).alias("largest")).filter("kinds > 1")
@@ -349,7 +350,9 @@ def _clusters(members: DataFrame, trees: int, depth: int, threshold: float, reca
     taken = open_rows.filter("taken and cluster <> family").select(F.col("cluster").alias("u"), F.col("family").alias("v")).distinct()
     spread = open_rows.filter("not taken").join(held, "id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     tasks = spread.withColumns({"low": F.least("block", "other"), "high": F.greatest("block", "other")}).select("tree", "prefix", "low", "high", "id", "cluster", "signature")
-    return weak_components(_across(tasks, least).unionByName(taken).unionByName(hung.select(F.col("node").alias("u"), F.col("root").alias("v"))))
+    found = weak_components(_across(tasks, least).unionByName(taken).unionByName(hung.select(F.col("node").alias("u"), F.col("root").alias("v"))))
+    release(members.sparkSession)
+    return found
 
 
 def _source(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
