@@ -15,21 +15,21 @@ def weak_components(edges: DataFrame, most_rounds: int = 100) -> DataFrame:
 
     Alternating star contractions: first every node hangs its greater neighbours on the least of its neighbourhood, then
     itself and its lesser ones.  Rounds are logarithmic in practice; each is saved.  The rows of a component's least node are
-    those of a hub and are dealt over many tasks."""
-    now, before = saved(edges.select("u", "v").filter("u <> v").distinct(), bare=True), None
-    rows = now.count()
+    those of a hub and are dealt over many tasks.
+
+    Edges go from the greater node to the lesser.  All components are stars as soon as no node has a lesser neighbour and
+    another one besides; the neighbourhoods that a round starts from tell so, and are the result then."""
+    now = saved(edges.filter("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), bare=True)
     for _ in range(most_rounds):
-        both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).withColumn("m", F.least("u", "m"))
-        large = saved(unique_join(both.filter("v > u"), least, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").distinct(), bare=True)
+        turned = now.select(F.col("v").alias("u"), F.col("u").alias("v"))
+        around = saved(now.unionByName(turned).groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n")).select("u", F.least("u", "m").alias("m"), "n"), bare=True)
+        unsettled, ends = around.agg(F.max((F.col("n") > 1) & (F.col("m") < F.col("u"))), F.sum("n")).first()
+        if not unsettled:
+            return around.select(F.col("u").alias("node"), F.col("m").alias("root"))
+        large = saved(unique_join(turned, around, ["u"], "n", ends, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).distinct(), bare=True)
         down = large.groupBy("u").agg(F.min("v").alias("m"), F.count(F.lit(1)).alias("n"))
-        small = unique_join(large, down, ["u"], "n", 2 * rows, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(down.select("u", F.col("m").alias("v")))
-        now = saved(small.filter("u <> v").distinct(), bare=True)
-        mark = tuple(now.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
-        rows = mark[0]
-        if mark == before:
-            return now.select(F.col("u").alias("node"), F.col("v").alias("root")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("root")).distinct())
-        before = mark
+        small = unique_join(large, down, ["u"], "n", ends, ["v"]).select(F.col("v").alias("u"), F.col("m").alias("v")).filter("u <> v").unionByName(down.select("u", F.col("m").alias("v")))
+        now = saved(small.distinct(), bare=True)
     raise LimitExceeded("components did not settle")
 
 
