@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..storage import scratch_path
 from . import exact_repeats, exact_topk, mixing, page_text, pii, piece_codec, quality_gam, shingle_forest, telephony, token_counts
 from .common import table
 
@@ -18,8 +19,9 @@ def model_path(name: str = "piece_bpe_32k.model") -> str:
 
 
 def op1_telephony_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
-    stored = telephony.store_media(table(spark, sf_dir, "documents"))
-    return telephony.digest(telephony.read_media(stored, keep_pcm=False))
+    """The media go to a table in the shared folder and are read back; the resampled PCM is a column of the result."""
+    stored = telephony.write_media(telephony.store_media(table(spark, sf_dir, "documents")), scratch_path(spark, "media"))
+    return telephony.digest(telephony.read_media(stored))
 
 
 def op2_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:

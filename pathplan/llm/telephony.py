@@ -162,6 +162,15 @@ def store_media(docs: DataFrame, codec: str = "mulaw", id_col: str = "doc_id", t
     return arrow_map(texts(docs, id_col, text_col), "text", kernel, "doc_id long, n_bytes long, media binary")
 
 
+def write_media(stored: DataFrame, path: str) -> DataFrame:
+    """Writes rows of store_media to a folder and gives back the rows as they are read from there.
+
+    Row groups are small, so that a task holds few texts of any length at a time.  Null ids, repeated rows and empty
+    tables come back as they were."""
+    stored.write.option("compression", "zstd").option("parquet.block.size", 32 << 20).parquet(path)
+    return stored.sparkSession.read.schema(stored.schema).parquet(path)
+
+
 def read_media(stored: DataFrame, keep_pcm: bool = True) -> DataFrame:
     """(doc_id, n_bytes, media, payload, feature[, pcm]) of rows of store_media.
 
@@ -202,7 +211,7 @@ def read_media(stored: DataFrame, keep_pcm: bool = True) -> DataFrame:
 
 
 def digest(read: DataFrame) -> DataFrame:
-    """Digest columns of read_media's rows."""
+    """Digest columns of read_media's rows, and the PCM where they have it.  Every row gives one, in any order."""
     size = F.length("payload")
     return read.select(
         "doc_id",
@@ -213,4 +222,5 @@ def digest(read: DataFrame) -> DataFrame:
         F.length("media").cast("long").alias("media_bytes"),
         F.sha2("media", 256).alias("media_sha256"),
         "feature",
+        *(c for c in ("pcm",) if c in read.columns),
     )

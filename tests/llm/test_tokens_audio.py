@@ -2,6 +2,7 @@
 
 import hashlib
 import random
+import struct
 import zlib
 
 import numpy as np
@@ -106,6 +107,41 @@ def test_resampling_by_signal():
         assert got[2 * a : 2 * (a + n)].tolist() == want
 
 
+def plain_feature(pad):
+    """Feature and PCM of a payload, sample by sample."""
+    linear = [int(telephony.MULAW[b]) for b in pad]
+    at = lambda i: linear[max(0, min(len(linear) - 1, i))]
+    pcm = [v for i in range(len(pad)) for v in (linear[i], max(-32768, min(32767, (9 * (at(i) + at(i + 1)) - at(i - 1) - at(i + 2) + 8) >> 4)))]
+    raw = struct.pack(f"<{len(pcm)}h", *pcm)
+    rms = int((sum(v * v for v in linear) / len(linear)) ** 0.5)
+    changes = sum((a < 0) != (b < 0) for a, b in zip(linear, linear[1:], strict=False))
+    loud = [abs(v) for i in range(0, len(pad), 192) for v in plain_adpcm(pad[i : i + 192])]
+    peak = max(abs(int(telephony.ALAW[b])) for b in pad)
+    return f"rms={rms};changes={changes};alaw_peak={peak};adpcm_mean={sum(loud) // len(loud)};pcm16k={zlib.crc32(raw):08x}", raw
+
+
+def test_stored_media_features(spark, odd, tmp_path):
+    long_text = "long text é" * 20_000
+    docs = odd.select("doc_id", "text").unionByName(spark.createDataFrame([(900, long_text)], "doc_id long, text string"))
+    rows = telephony.digest(telephony.read_media(telephony.write_media(telephony.store_media(docs), str(tmp_path / "media")))).collect()
+    want = []
+    for t in [*ODD, long_text]:
+        raw = (t or "").encode()
+        want.append((len(raw), *plain_feature(raw.ljust(max(192, -(-len(raw) // 192) * 192)))))
+    assert sorted((r.n_bytes, r.feature, bytes(r.pcm)) for r in rows) == sorted(want)
+    assert telephony.write_media(telephony.store_media(odd.limit(0)), str(tmp_path / "none")).count() == 0
+
+
+def test_registered_media_query(spark, sf_dir):
+    docs = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()}
+    rows = queries.op1_telephony_audio(spark, sf_dir).collect()
+    assert len(rows) == len(docs)
+    for r in rows:
+        raw = docs[r.doc_id].encode()
+        pad = raw.ljust(max(192, -(-len(raw) // 192) * 192))
+        assert (r.payload_sha256, r.payload_bytes, zlib.crc32(r.pcm)) == (hashlib.sha256(pad).hexdigest(), len(pad), int(r.feature[-8:], 16))
+
+
 def test_media_query(spark, odd):
     rows = telephony.digest(telephony.read_media(telephony.store_media(odd))).collect()
     want = []
