@@ -14,6 +14,8 @@ import numpy as np
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
+from pathplan.storage import scratch_path
+
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 ONLY = set(filter(None, os.environ.get("BENCH_ONLY", "").split(",")))
@@ -35,28 +37,46 @@ def session() -> SparkSession:
     return spark
 
 
-def sweep(kernel, queries: int = 200, seed: int = 1) -> dict:
-    """Mean milliseconds of one query reach(v, W) by both strategies, for growing W; v and W are picked by an integer hash."""
-    out = {"set": {}, "pair": {}}
+def sweep(kernel, queries: int = 1000, seed: int = 1) -> dict:
+    """Milliseconds of one query reach(v, W) by both strategies, for growing W, over the same number of queries at every
+    size; v and W are picked by an integer hash.  Means, medians, 95th percentiles, and the line through the means."""
+    out = {f"{s}{m}": {} for s in ("set", "pair") for m in ("", "_p50", "_p95")}
     ids = kernel.ids
     for width in WIDTHS:
         order = lambda i: (np.arange(width, dtype=np.int64) * 7919 + i * 104729 + seed) % len(ids)  # noqa: E731, B023
-        for strategy, rounds in (("set", queries), ("pair", max(2, queries // width))):
-            picks = [(int(ids[i * 7919 % len(ids)]), ids[order(i)]) for i in range(rounds)]
-            began = time.perf_counter()
-            for v, w in picks:
+        for strategy in ("set", "pair"):
+            spent = []
+            for i in range(queries):
+                v, w = int(ids[i * 7919 % len(ids)]), ids[order(i)]
+                began = time.perf_counter()
                 if strategy == "set":
                     kernel.members(*kernel.search(v), np.searchsorted(ids, w))
                 else:
                     for x in w.tolist():
                         kernel.search(v, x)
-            out[strategy][width] = round((time.perf_counter() - began) / rounds * 1000, 3)
+                spent.append((time.perf_counter() - began) * 1000)
+            out[strategy][width] = round(float(np.mean(spent)), 3)
+            out[f"{strategy}_p50"][width], out[f"{strategy}_p95"][width] = (round(float(x), 3) for x in np.percentile(spent, (50, 95)))
+    out["queries"] = queries
     out["crossover"] = max((w for w in WIDTHS if out["pair"][w] <= out["set"][w]), default=0)
-    out["set_growth"] = out["set"][WIDTHS[-1]] / out["set"][1]
-    out["pair_growth"] = out["pair"][WIDTHS[-1]] / out["pair"][1]
+    for strategy in ("set", "pair"):
+        means = np.array([out[strategy][w] for w in WIDTHS])
+        slope, start = np.polyfit(WIDTHS, means, 1)
+        out[f"{strategy}_growth"] = means[-1] / means[0]
+        out[f"{strategy}_line"] = {"ms_per_target": round(float(slope), 6), "ms_at_0": round(float(start), 3), "r2": round(float(np.corrcoef(WIDTHS, means)[0, 1] ** 2), 4)}
     return out
 
 
+def stored_bytes(index) -> int:
+    """Bytes of the index as it is saved, in the shared folder."""
+    path = index.spark._jvm.org.apache.hadoop.fs.Path(scratch_path(index.spark, "index"))
+    index.save(path.toString())
+    files = path.getFileSystem(index.spark._jsc.hadoopConfiguration())
+    size = files.getContentSummary(path).getLength()
+    files.delete(path, True)
+    return size
+
+
 def main() -> None:
     spark = session()
     from pathplan import queries
@@ -85,7 +105,12 @@ def main() -> None:
         g = timed(f"load_{graph}", lambda graph=graph: queries.engine(spark, SF, graph).graph)
         index = timed(f"build_index_{graph}", lambda graph=graph: queries.engine(spark, SF, graph).get("index"))
         if g is not None and index is not None:
-            more[f"index_{graph}"] = index.stats() | {"edges": g.edges.count()}
+            more[f"index_{graph}"] = index.stats() | {"edges": g.edges.count(), "stored_bytes": stored_bytes(index)}
+    # The larger of the published builds that the tables can make: 50,000 nodes, about 100,000 edges.
+    g = timed("load_50k", lambda: random_graph(spark, SF, 50_000).normalized().saved())
+    index = timed("build_index_50k", lambda: build_index(g)) if g is not None else None
+    if index is not None:
+        more["index_50k"] = index.stats() | {"edges": g.edges.count(), "stored_bytes": stored_bytes(index)}
     # The sweep has the size of the published experiment: 10,000 nodes, about 20,000 edges.
     kernel = timed("build_10k", lambda: KernelIndex.collect(build_index(random_graph(spark, SF, 10_000).normalized().saved())))
     if kernel is not None:
