@@ -63,3 +63,31 @@ def test_strong_classes_by_joins(spark):
     edges = some_graph(50, 90, 3)
     g = Graph.from_rows(spark, edges, range(50)).saved()
     assert sorted(cl.strong_classes(g).collect()) == sorted(cl.strong_classes(g, EngineConf(dfs_max_edges=1)).collect())
+
+
+def test_closure_is_stored_by_class(spark):
+    from pathplan.operators import closure
+
+    ring = [(i, (i + 1) % 100) for i in range(100)] + [(7, 200)]
+    g = Graph.from_rows(spark, ring).saved()
+    stored = closure.StoredClosure.of(g, "doubling")
+    assert stored.pairs.count() == 2
+    truth = reach(ring, [*range(100), 200])
+    assert sorted(map(tuple, stored.rows().collect())) == sorted((a, b) for a in range(100) for b in truth[a])
+
+
+def test_distances_end_where_the_sql_does(spark):
+    from pathplan import queries
+    from pathplan.operators import closure, traverse
+
+    g = Graph.from_rows(spark, [(i, i + 1) for i in range(queries.MOST + 5)]).saved()
+    zero = spark.createDataFrame([(0,)], "a long")
+    assert traverse.path_witness(g, zero, g.nodes, most=queries.MOST).count() == queries.MOST + 1
+    assert closure.build_closure(g, with_distance=True, most=queries.MOST).filter("src = 0").count() == queries.MOST
+
+
+def test_weak_components_in_one_task(spark):
+    from pathplan.operators.interval_index import weak_at_once
+
+    edges = [(5, 3), (3, 9), (9, 8), (20, 21), (21, 22), (30, 30)]
+    assert sorted(map(tuple, weak_at_once(Graph.from_rows(spark, edges).links).collect())) == [(3, 3), (5, 3), (8, 3), (9, 3), (20, 20), (21, 20), (22, 20)]
