@@ -91,3 +91,15 @@ def test_weak_components_in_one_task(spark):
 
     edges = [(5, 3), (3, 9), (9, 8), (20, 21), (21, 22), (30, 30)]
     assert sorted(map(tuple, weak_at_once(Graph.from_rows(spark, edges).links).collect())) == [(3, 3), (5, 3), (8, 3), (9, 3), (20, 20), (21, 20), (22, 20)]
+
+
+def test_rows_are_dealt_to_many_owners(spark):
+    """More owners than are broadcast: a copy for each task goes along."""
+    from pyspark.sql import functions as F
+
+    from pathplan.conf import EngineConf
+
+    found = spark.range(20).select(F.lit(7).cast("long").alias("rep"), F.col("id").alias("b"))
+    owners = spark.range(30).select(F.col("id").alias("a"), F.lit(7).cast("long").alias("rep"))
+    got = sorted(map(tuple, cl.dealt(found, owners, EngineConf(broadcast_rows=3)).collect()))
+    assert got == [(a, b) for a in range(30) for b in range(20)]
