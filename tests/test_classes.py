@@ -103,3 +103,11 @@ def test_rows_are_dealt_to_many_owners(spark):
     owners = spark.range(30).select(F.col("id").alias("a"), F.lit(7).cast("long").alias("rep"))
     got = sorted(map(tuple, cl.dealt(found, owners, EngineConf(broadcast_rows=3)).collect()))
     assert got == [(a, b) for a in range(30) for b in range(20)]
+
+
+def test_few_rows_that_become_many_stay_in_many_tasks(spark):
+    from pyspark.sql import functions as F
+
+    found = spark.range(1000).select(F.lit(7).cast("long").alias("rep"), F.col("id").alias("b"))
+    owners = spark.range(30).select(F.col("id").alias("a"), F.lit(7).cast("long").alias("rep"))
+    assert cl.dealt(found, owners).rdd.getNumPartitions() == cl.spread(found) > 4
